@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import gc
+import os
 import tempfile
 import uuid
 import zipfile
@@ -39,12 +40,13 @@ def ship(spark: SparkSession) -> None:
     if app in _sent:
         return
     home = Path(__file__).resolve().parent
-    with tempfile.TemporaryDirectory() as folder:
-        name = f"{folder}/{home.name}.zip"
-        with zipfile.ZipFile(name, "w") as out:
-            for f in sorted(home.glob("*.py")):
-                out.write(f, f"{home.name}/{f.name}")
-        spark.sparkContext.addPyFile(name)
+    folder = tempfile.TemporaryDirectory(prefix="llm-modules-")  # executors fetch it from the driver while the application lives
+    atexit.register(folder.cleanup)
+    name = f"{os.path.realpath(folder.name)}/{home.name}-{app}.zip"
+    with zipfile.ZipFile(name, "w") as out:
+        for f in sorted(home.glob("*.py")):
+            out.write(f, f"{home.name}/{f.name}")
+    spark.sparkContext.addPyFile(name)
     _sent.add(app)
 
 
