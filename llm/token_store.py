@@ -13,8 +13,10 @@ rows and reads back empty. Extra columns are not read.
 from __future__ import annotations
 
 import os
+import re
 import zlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -25,11 +27,15 @@ from . import textkernel as K
 from .common import ship
 
 #: Distinct words and token ids that a worker keeps; at either it starts anew.
-CACHE_WORDS, CACHE_IDS = 1_000_000, 12_000_000
+CACHE_WORDS, CACHE_IDS = 1_500_000, 12_000_000
 #: ORC layout: bytes of a stripe, rows of an index entry.
 STRIPE_BYTES, INDEX_ROWS = 64 << 20, 1000
 
 
+#: Lower-case ASCII and Latin-1 letters, as UTF-8.
+LETTERS = re.compile(rb"(?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])+")
+
+
 class IdCache:
     """Token ids of distinct words, in one flat pool."""
 
@@ -38,13 +44,42 @@ class IdCache:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        vocabulary = self.tokenizer.get_vocab()
+        self.ends_word = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends_word[[i for token, i in vocabulary.items() if token.endswith("</w>")]] = True
         self.clear()
 
     def clear(self) -> None:
         self.keys, self.begin, self.length, self.pool = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int32)
 
+    def encode(self, new: np.ndarray, words: callable) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The new words in the order they are kept in, their ids in one flat array, and their lengths.
+
+        A word of plain letters is exactly one pre-token, whose last id carries the word-end mark; such words are
+        encoded many to a text and told apart by the mark. Other words are encoded each for itself.
+        """
+        raw = [words(i) for i in new.tolist()]
+        plain = np.fromiter((LETTERS.fullmatch(x) is not None for x in raw), bool, len(raw))
+        pools, sizes = [np.zeros(0, np.int32)], [np.zeros(0, np.int64)]
+        joined = [x for x, p in zip(raw, plain.tolist(), strict=True) if p]
+        for k in range(0, len(joined), 20_000):
+            part = joined[k : k + 20_000]
+            texts = [b" ".join(part[j : j + 200]).decode("utf-8") for j in range(0, len(part), 200)]
+            ids = np.concatenate([np.array(x.ids, np.int32) for x in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)])
+            last = np.flatnonzero(self.ends_word[ids])
+            if len(last) != len(part):
+                raise RuntimeError("a word of plain letters is not one pre-token of this tokenizer")
+            pools.append(ids)
+            sizes.append(np.diff(last, prepend=-1))
+        others = [x.decode("utf-8") for x, p in zip(raw, plain.tolist(), strict=True) if not p]
+        for k in range(0, len(others), 5000):
+            found = [x.ids for x in self.tokenizer.encode_batch_fast(others[k : k + 5000], add_special_tokens=False)]
+            sizes.append(np.array([len(x) for x in found], np.int64))
+            pools.append(np.fromiter(chain.from_iterable(found), np.int32, int(sizes[-1].sum())))
+        return np.concatenate([new[plain], new[~plain]]), np.concatenate(pools), np.concatenate(sizes)
+
     def lookup(self, keys: np.ndarray, words: callable) -> tuple[np.ndarray, np.ndarray]:
-        """Pool places and lengths of distinct words, given by sorted hashes; words(i) makes the text of the i-th."""
+        """Pool places and lengths of distinct words, given by sorted hashes; words(i) makes the bytes of the i-th."""
         at = np.searchsorted(self.keys, keys)
         known = np.zeros(len(keys), bool)
         inside = at < len(self.keys)
@@ -56,14 +91,10 @@ class IdCache:
         begin, length = np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64)
         begin[known], length[known] = self.begin[at[known]], self.length[at[known]]
         if len(new):
-            parts, sizes = [self.pool], []
-            for k in range(0, len(new), 5000):
-                for x in self.tokenizer.encode_batch_fast([words(i) for i in new[k : k + 5000].tolist()], add_special_tokens=False):
-                    parts.append(ids := x.ids)
-                    sizes.append(len(ids))
+            new, pool, sizes = self.encode(new, words)
             length[new] = sizes
             begin[new] = len(self.pool) + np.cumsum(sizes) - sizes
-            self.pool = np.concatenate([self.pool, np.fromiter((i for p in parts[1:] for i in p), np.int32, int(length[new].sum()))])
+            self.pool = np.concatenate([self.pool, pool])
             both = np.concatenate([self.keys, keys[new]])
             order = np.argsort(both, kind="stable")
             self.keys, self.begin, self.length = both[order], np.concatenate([self.begin, begin[new]])[order], np.concatenate([self.length, length[new]])[order]
@@ -98,7 +129,7 @@ def encode_slice(col: pa.Array, cache: IdCache, end_id: int) -> pa.Array:
     raw = b.tobytes()
     if total:
         keys, at, back = np.unique(K.word_hashes(b, ss, ee), return_index=True, return_inverse=True)
-        begin, length = cache.lookup(keys, lambda i: raw[ss[at[i]] : ee[at[i]]].decode("utf-8"))
+        begin, length = cache.lookup(keys, lambda i: raw[ss[at[i]] : ee[at[i]]])
         begin, length = begin[back], length[back]
     else:
         begin = length = np.zeros(0, np.int64)
