@@ -78,6 +78,12 @@ class Scratch:
             p.getFileSystem(conf).delete(p, True)
         self.free()
 
+    def remove(self) -> None:
+        """Delete everything that was stored here."""
+        p = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self.root)
+        p.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+        self.free()
+
     def free(self) -> None:
         gc.collect()
         self.spark.sparkContext._jvm.System.gc()

@@ -101,3 +101,10 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, scratch: Scratch) -> Da
     found = scratch.store(find_contaminated(docs, benchmark, scratch), "found").withColumnsRenamed({"doc_id": "d__", "text_hash": "h__", "n_windows": "n__", "items": "i__"})
     joined = docs.withColumn("k__", F.xxhash64("text")).join(found, F.col("doc_id").eqNullSafe(F.col("d__")) & (F.col("k__") == F.col("h__")), "left")
     return joined.select(*docs.columns, F.col("h__").isNotNull().alias("contaminated"), F.coalesce("n__", F.lit(0)).alias("n_windows"), F.coalesce("i__", F.array().cast("array<long>")).alias("items"))
+
+
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, scratch: Scratch) -> DataFrame:
+    """The rows of docs, with all columns, whose text matches no benchmark item."""
+    found = scratch.store(find_contaminated(docs, benchmark, scratch).select(F.col("doc_id").alias("d__"), F.col("text_hash").alias("h__")), "found")
+    keyed = docs.withColumn("k__", F.xxhash64("text"))
+    return keyed.join(found, F.col("doc_id").eqNullSafe(F.col("d__")) & (F.col("k__") == F.col("h__")), "left_anti").select(*docs.columns)

@@ -60,7 +60,7 @@ def bucket_starts(rows: DataFrame, keys: list[str], bucket: str, value: str) ->
 
 
 def mix_sources(docs: DataFrame, scratch: Scratch, seed: int = 17, max_repeats: int = 3) -> DataFrame:
-    """(doc_id, size, source_size, target, taken, copies) for every document."""
+    """(doc_id, source, text_hash, size, source_size, target, taken, copies) for every document."""
     sizes = scratch.store(document_sizes(docs), "sizes")
     whole = sizes.agg(F.count("*").alias("n"), F.coalesce(F.sum("size"), F.lit(0)).alias("words")).first()
     buckets = max(1, -(-whole["n"] // BUCKET_ROWS))
@@ -73,7 +73,7 @@ def mix_sources(docs: DataFrame, scratch: Scratch, seed: int = 17, max_repeats:
         shuffled.withColumn("within", F.sum("size").over(inside))
         .join(starts, F.col("source").eqNullSafe(F.col("b_source")) & (F.col("bucket") == F.col("b_bucket")))
         .join(targets, F.col("source").eqNullSafe(F.col("t_source")))
-        .select("doc_id", "source", "size", "source_size", "target", "lot", (F.col("before") + F.col("within")).alias("upto"))
+        .select("doc_id", "source", "text_hash", "size", "source_size", "target", "lot", (F.col("before") + F.col("within")).alias("upto"))
     )
     queued = scratch.store(queued, "queued")
     # A flow's k-th round ends at k * source_size; a finish time over 2 is never served, since every flow ends its target at 1.
@@ -84,7 +84,7 @@ def mix_sources(docs: DataFrame, scratch: Scratch, seed: int = 17, max_repeats:
     entries = entries.withColumn("slot", F.floor(F.col("finish") * F.lit(buckets * 64)))
     slots = bucket_starts(entries, [], "slot", "size") if whole["n"] else None
     if slots is None:
-        return queued.select("doc_id", "size", "source_size", "target", F.lit(0).cast("long").alias("taken"), F.lit(0).cast("long").alias("copies"))
+        return queued.select("doc_id", "source", "text_hash", "size", "source_size", "target", F.lit(0).cast("long").alias("taken"), F.lit(0).cast("long").alias("copies"))
     last = slots.where(F.col("before") + F.col("in_bucket") > whole["words"]).agg(F.min(F.struct("slot", "before")).alias("x")).select("x.slot", "x.before").first()
     fully = F.lit(True) if last["slot"] is None else F.col("slot") < last["slot"]
     serving = Window.orderBy("finish", F.col("source").asc_nulls_last(), "lot", "doc_id", "size", "round")
@@ -102,4 +102,13 @@ def mix_sources(docs: DataFrame, scratch: Scratch, seed: int = 17, max_repeats:
             bound = F.struct(*[F.lit(v).cast(kind) for v, kind in zip(cut, ("double", "string", "long", "long", "long", "int"), strict=True)])
             slot_ok = slot_ok | ((at == last["slot"]) & (key(r) <= bound))
         copies = copies + F.when((F.col("size") > 0) & (F.col("target") > 0) & slot_ok, 1).otherwise(0)
-    return queued.select("doc_id", "size", "source_size", "target", (copies * F.col("size")).alias("taken"), copies.alias("copies"))
+    return queued.select("doc_id", "source", "text_hash", "size", "source_size", "target", (copies * F.col("size")).alias("taken"), copies.alias("copies"))
+
+
+def mixed_documents(docs: DataFrame, scratch: Scratch, seed: int = 17, max_repeats: int = 3) -> DataFrame:
+    """The rows of docs, each as often as the mix takes it; rows alike in id, source and text share their copies evenly."""
+    taken = mix_sources(docs, scratch, seed, max_repeats).groupBy("doc_id", "source", "text_hash").agg(F.round(F.avg("copies")).cast("int").alias("copies__")).where("copies__ > 0")
+    taken = scratch.store(taken, "taken").withColumnsRenamed({"doc_id": "d__", "source": "s__", "text_hash": "h__"})
+    keyed = docs.withColumn("k__", F.xxhash64("text"))
+    same = F.col("doc_id").eqNullSafe(F.col("d__")) & F.col("source").eqNullSafe(F.col("s__")) & (F.col("k__") == F.col("h__"))
+    return keyed.join(taken, same).withColumn("n__", F.explode(F.sequence(F.lit(1), F.col("copies__")))).select(*docs.columns)

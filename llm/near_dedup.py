@@ -143,3 +143,11 @@ def near_duplicates(docs: DataFrame, scratch: Scratch, threshold: float = THRESH
     classes = entries.select("h1", "h2", "id").join(found, "id", "left").select("h1", "h2", F.col("id").alias("exact_id"), F.coalesce("component", "id").alias("class_id"))
     classes = scratch.store(classes, "classes")
     return signed.select("doc_id", "h1", "h2").join(classes, ["h1", "h2"], "left").select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("class_id")).alias("class_id"), F.when(F.col("doc_id").isNotNull(), F.col("exact_id")).alias("exact_id"))
+
+
+def keep_representatives(docs: DataFrame, scratch: Scratch, threshold: float = THRESHOLD) -> DataFrame:
+    """The rows of docs, with all columns, without those whose class has a smaller id; rows with a null id stay."""
+    losers = near_duplicates(docs, scratch, threshold).where("doc_id <> class_id").select(F.col("doc_id").alias("d__")).distinct()
+    losers = scratch.store(losers, "losers")
+    scratch.drop("sets", "members", "scored", "signed", "entries")
+    return docs.join(losers, F.col("doc_id") == F.col("d__"), "left_anti")

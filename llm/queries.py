@@ -73,7 +73,7 @@ def op8_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .mixing import mix_sources
 
-    return mix_sources(table(spark, sf_dir, "documents"), Scratch(spark, "op9"))
+    return mix_sources(table(spark, sf_dir, "documents"), Scratch(spark, "op9")).drop("source", "text_hash")
 
 
 def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -359,3 +359,18 @@ def score_documents(docs: DataFrame, net: Network, threshold: float = 0.7) -> Da
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     return docs.select("doc_id", "text", held_out(F.col("doc_id")).alias("held_out")).mapInArrow(run, f"doc_id {kind}, held_out boolean, score double, predicted int")
+
+
+def keep_clean(docs: DataFrame, net: Network, threshold: float = 0.7) -> DataFrame:
+    """The rows of docs, with all columns, that score under the threshold; a filter inside the scan, without a join."""
+    spark = docs.sparkSession
+    ship(spark)
+    model = spark.sparkContext.broadcast(net)
+    at = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in K.slices(batch, limit=1_000_000):
+                yield part.filter(pa.array(model.value.score(part.column(at)) < threshold))
+
+    return docs.mapInArrow(run, docs.schema)
