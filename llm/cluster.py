@@ -1,9 +1,9 @@
 """Grouping by similarity: bands, verified links, and distributed union-find.
 
 A bucket (rows with one band key) of any size costs rows in proportion to its
-members: each member is compared with the bucket's representative, which is
-drawn by hash, so that the bands of a large group bring different
-representatives. What that leaves open is settled exactly: a member that fails against the representative
+members: each member is compared with the bucket's representative, the member
+that meets most others over all its buckets. In a group of near copies that is
+the text the others were made from, or one close to it. What that leaves open is settled exactly: a member that fails against the representative
 and is in another component is compared with the bucket's other components,
 except where the triangle inequality of the Jaccard distance already excludes
 a link. So no link between bucket mates of different components is lost, and
@@ -21,9 +21,6 @@ from pyspark.sql import functions as F
 
 from .common import Scratch, ship
 
-#: Representatives that the bands of one group draw.
-COLOURS = 4
-
 
 def jaccard(a: np.ndarray, b: np.ndarray) -> float:
     """Exact similarity of two sorted arrays of distinct numbers; 0 if both are empty."""
@@ -82,11 +79,12 @@ def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float) ->
 
     bands: (key, id), an id in each of its buckets. make_sets(ids) returns the exact sets (id, grams) of a frame of ids.
     """
-    spread = bands.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("key")
-    members = scratch.store(bands.join(scratch.store(spread, "shared"), "key").distinct(), "members")
-    scratch.drop("shared")
-    draw = F.struct(F.xxhash64("id", F.pmod("key", F.lit(COLOURS))).alias("lot"), F.col("id").alias("id"))
-    reps = scratch.store(members.groupBy("key").agg(F.min(draw)["id"].alias("rep")), "reps")
+    spread = bands.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.count("*").alias("n")).where("lo < hi").select("key", "n")
+    members = scratch.store(bands.join(spread, "key"), "members")
+    central = members.groupBy("id").agg(F.sum("n").alias("met"))
+    best = F.max(F.struct("met", F.xxhash64("id").alias("lot"), "id"))
+    reps = scratch.store(members.join(central, "id").groupBy("key").agg(best["id"].alias("rep")), "reps")
+    members = members.select("key", "id").distinct()
     to_rep = members.join(reps, "key").where("id <> rep").select("key", "id", F.least("id", "rep").alias("a"), F.greatest("id", "rep").alias("b"))
     pairs = scratch.store(to_rep.select("a", "b").distinct(), "pairs")
     ids = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
@@ -103,6 +101,8 @@ def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float) ->
     seen = near.join(own, "id", "left").join(other, "rep", "left").select("key", "id", (1 - F.col("similarity")).alias("away"), F.coalesce("component", "id").alias("component"), F.coalesce("rep_component", "rep").alias("rep_component"))
     seen = scratch.store(seen, "seen")
     open_ = seen.where("component <> rep_component").select("key", "id", "away", "component")
+    if open_.isEmpty():
+        return found
     mates = seen.select("key", F.col("id").alias("mate"), F.col("away").alias("mate_away"), F.col("component").alias("mate_component"))
     rest = open_.join(mates, "key").where((F.col("component") != F.col("mate_component")) & (F.abs(F.col("away") - F.col("mate_away")) <= 1 - threshold + 1e-9))
     rest = rest.select(F.least("id", "mate").alias("a"), F.greatest("id", "mate").alias("b")).distinct().join(scored.select("a", "b"), ["a", "b"], "left_anti")
