@@ -27,21 +27,23 @@ from .common import Scratch, words_of
 
 WINDOW, SHORTEST = 13, 5
 #: Placeholders, from the private use area.
-NUM, UNIT, NAME, MARK = "", "", "", ""
+NUM, UNIT, NAME, MARK = "\ue000", "\ue001", "\ue002", "\ue003"
 #: Words that are units when they follow a number.
 UNITS = "mm|cm|m|km|mg|g|kg|ml|l|s|min|h|hz|khz|mhz|kb|mb|gb|tb|w|kw|v|%|usd|eur|miles?|feet|inch(?:es)?|dollars?|euros?|hours?|minutes?|seconds?|days?|years?|meters?|metres?|grams?|liters?|litres?"
 
 
 def cleaned(text: Column) -> Column:
     """Names marked, edge punctuation dropped: its words are the raw words, place by place with the template's."""
-    marked = F.regexp_replace(text, r"(?<=[^.!?:\s]\s{1,3})(?=\p{Lu})", MARK)
+    marked = F.regexp_replace(text, r"([^.!?:\s]\s{1,3})(?=\p{Lu})", "$1" + MARK)
     return F.regexp_replace(marked, r"(?<!\S)[\p{P}]+|[\p{P}]+(?!\S)", "")
 
 
 def template(clean: Column) -> Column:
-    out = F.regexp_replace(F.lower(clean), MARK + r"\S*", NAME)
-    out = F.regexp_replace(out, r"(?<!\S)[^\s\p{L}" + NAME + r"]*\d\S*", NUM)
-    return F.regexp_replace(out, "(?<=" + NUM + r"\s{1,3})(?:" + UNITS + r")(?!\S)", UNIT)
+    """Placeholders for names, numbers and units; each pass runs only on texts that hold its sign."""
+    low = F.lower(clean)
+    out = F.when(low.contains(MARK), F.regexp_replace(low, MARK + r"\S*", NAME)).otherwise(low)
+    out = F.when(clean.rlike("[0-9]"), F.regexp_replace(out, r"(?<!\S)[^\s\p{L}" + NAME + r"]*\d\S*", NUM)).otherwise(out)
+    return F.when(clean.rlike("[0-9]"), F.regexp_replace(out, NUM + r"(\s{1,3})(?:" + UNITS + r")(?!\S)", NUM + "$1" + UNIT)).otherwise(out)
 
 
 def window_hashes(words: Column, n: int) -> Column:
