@@ -22,7 +22,7 @@ URL_RULES = (("block", "net/"), ("allow", "example.net/en/"), ("block", "example
 def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .substring_dedup import remove_repeats
 
-    return remove_repeats(table(spark, sf_dir, "documents"), Scratch(spark, "op1"))
+    return remove_repeats(table(spark, sf_dir, "documents"), Scratch(spark, "op1")).drop("n_spans")
 
 
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
