@@ -32,20 +32,21 @@ def jaccard(a: np.ndarray, b: np.ndarray) -> float:
     return common / (len(both) - common)
 
 
-def verify(pairs: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
-    """(a, b, similarity) of pairs (a, b) by the exact sets (id, grams: sorted uint64 as binary)."""
+def set_similarities(left: pa.Array, right: pa.Array) -> np.ndarray:
+    """Similarity, row by row, of sets given as sorted uint64 in binary."""
+    return np.array([jaccard(np.frombuffer(a.as_buffer(), np.uint64), np.frombuffer(b.as_buffer(), np.uint64)) for a, b in zip(left, right, strict=True)], float)
+
+
+def verify(pairs: DataFrame, sets: DataFrame, similarities=set_similarities) -> DataFrame:
+    """(a, b, similarity) of pairs (a, b) by the exact sets (id, grams), in the form that similarities(left, right) takes."""
     ship(pairs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = np.empty(batch.num_rows)
-            left, right = batch.column(2), batch.column(3)
-            for i in range(batch.num_rows):
-                out[i] = jaccard(np.frombuffer(left[i].as_buffer(), np.uint64), np.frombuffer(right[i].as_buffer(), np.uint64))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out)], names=["a", "b", "similarity"])
-
-    one = sets.select(F.col("id").alias("a"), F.col("grams").alias("left"), F.length("grams").alias("n_left"))
-    two = sets.select(F.col("id").alias("b"), F.col("grams").alias("right"), F.length("grams").alias("n_right"))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(similarities(batch.column(2), batch.column(3)))], names=["a", "b", "similarity"])
+
+    one = sets.select(F.col("id").alias("a"), F.col("grams").alias("left"))
+    two = sets.select(F.col("id").alias("b"), F.col("grams").alias("right"))
     joined = pairs.join(one, "a").join(two, "b").select("a", "b", "left", "right")
     return joined.mapInArrow(run, "a long, b long, similarity double")
 
@@ -74,7 +75,7 @@ def components(links: DataFrame, scratch: Scratch, label: str) -> DataFrame:
     return edges.select(F.col("u").alias("id"), F.col("v").alias("component")).unionByName(edges.select(F.col("v").alias("id"), F.col("v").alias("component")).distinct())
 
 
-def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float) -> DataFrame:
+def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float, similarities=set_similarities) -> DataFrame:
     """(id, component) of all ids linked to another one.
 
     bands: (key, id), an id in each of its buckets. make_sets(ids) returns the exact sets (id, grams) of a frame of ids.
@@ -90,7 +91,7 @@ def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float) ->
     ids = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
     sets = scratch.store(make_sets(scratch.store(ids, "ids")), "sets")
     scratch.free()
-    scored = scratch.store(verify(pairs, sets, threshold), "scored")
+    scored = scratch.store(verify(pairs, sets, similarities), "scored")
     links = scored.where(F.col("similarity") >= threshold).select("a", "b")
     found = components(links, scratch, "first")
     found = scratch.store(found, "found")
@@ -109,7 +110,7 @@ def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float) ->
     rest = scratch.store(rest, "rest")
     if rest.isEmpty():
         return found
-    more = scratch.store(verify(rest, sets, threshold).where(F.col("similarity") >= threshold).select("a", "b"), "more")
+    more = scratch.store(verify(rest, sets, similarities).where(F.col("similarity") >= threshold).select("a", "b"), "more")
     if more.isEmpty():
         return found
     return scratch.store(components(found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(more), scratch, "second"), "final")

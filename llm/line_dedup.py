@@ -110,33 +110,48 @@ def line_bands(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null").mapInArrow(run, "doc_id long, line_no int, id long, bands array<long>")
 
 
-def gram_sets(docs: DataFrame, lines: DataFrame, ids: DataFrame) -> DataFrame:
-    """(id, grams) of the lines named by ids, each from its first coordinate."""
+def line_similarities(left: pa.Array, right: pa.Array) -> np.ndarray:
+    """Exact Jaccard similarity of two columns of lines, row by row; a slice holds a few MB of text or one row."""
+    size = (pc.binary_length(left).to_numpy(zero_copy_only=False) + pc.binary_length(right).to_numpy(zero_copy_only=False)).astype(np.int64)
+    block = np.cumsum(size) // 2_000_000
+    cuts = np.concatenate([[0], np.flatnonzero(np.diff(block)) + 1, [len(size)]]) if len(size) else np.zeros(1, np.int64)
+    out = np.zeros(len(size))
+    for a, z in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+        sides = [_distinct(*char_grams(x.slice(a, z - a))) for x in (left, right)]
+        row, gram = (np.concatenate(x) for x in zip(*sides, strict=True))
+        order = np.lexsort((gram, row))
+        row, gram = row[order], gram[order]
+        both = np.bincount(row[1:][(row[1:] == row[:-1]) & (gram[1:] == gram[:-1])], minlength=z - a)
+        out[a:z] = both / np.maximum(np.bincount(row, minlength=z - a) - both, 1)
+    return out
+
+
+def _distinct(row: np.ndarray, gram: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    order = np.lexsort((gram, row))
+    row, gram = row[order], gram[order]
+    new = np.ones(len(row), bool)
+    new[1:] = (row[1:] != row[:-1]) | (gram[1:] != gram[:-1])
+    return row[new], gram[new]
+
+
+def line_texts(docs: DataFrame, lines: DataFrame, ids: DataFrame) -> DataFrame:
+    """(id, grams) of the lines named by ids, each the line itself, from its first coordinate: its runs are made where it is compared."""
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in K.slices(batch, limit=1_000_000):
-                texts, row, number, _ = line_table(part)
-                wanted = part.column(2)
-                off, flat = wanted.offsets.to_numpy(), wanted.values.to_numpy(zero_copy_only=False)
+                texts, row, _, _ = line_table(part)
+                off, flat = part.column(2).offsets.to_numpy(), part.column(2).values.to_numpy(zero_copy_only=False)
                 base = np.searchsorted(row, np.arange(part.num_rows))
-                at = flat[off[0] : off[-1]] + np.repeat(base, np.diff(off))
-                chosen = texts.take(pa.array(at))
-                grow, grams = char_grams(chosen)
-                order = np.lexsort((grams, grow))
-                grow, grams = grow[order], grams[order]
-                new = np.ones(len(grow), bool)
-                new[1:] = (grow[1:] != grow[:-1]) | (grams[1:] != grams[:-1])
-                grow, grams = grow[new], grams[new]
-                ends = np.searchsorted(grow, np.arange(len(at) + 1))
-                yield pa.RecordBatch.from_arrays([pa.array(line_ids(chosen)), pa.array([grams[a:z].tobytes() for a, z in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True)], pa.binary())], names=["id", "grams"])
+                chosen = texts.take(pa.array(flat[off[0] : off[-1]] + np.repeat(base, np.diff(off))))
+                yield pa.RecordBatch.from_arrays([pa.array(line_ids(chosen)), chosen.cast(pa.string())], names=["id", "grams"])
 
     where = lines.join(ids, "id").groupBy("id").agg(F.min(F.struct("doc_id", "line_no")).alias("at"))
     wanted = where.groupBy("at.doc_id").agg(F.collect_list("at.line_no").alias("numbers"))
     # rows that repeat a doc_id repeat its lines: one of each id is kept
     found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").dropDuplicates(["doc_id"]) if _repeats(docs) else docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return found.join(wanted, "doc_id").mapInArrow(run, "id long, grams binary")
+    return found.join(wanted, "doc_id").mapInArrow(run, "id long, grams string")
 
 
 def _repeats(docs: DataFrame) -> bool:
@@ -150,7 +165,7 @@ def dedup_lines(docs: DataFrame, scratch: Scratch, threshold: float = THRESHOLD,
     marked = scratch.store(line_bands(docs), "lines")
     lines = marked.select("doc_id", "line_no", "id")
     bands = marked.select(F.explode("bands").alias("key"), "id")
-    found = cluster(bands, lambda ids: gram_sets(docs, lines, ids), scratch, threshold)
+    found = cluster(bands, lambda ids: line_texts(docs, lines, ids), scratch, threshold, line_similarities)
     scratch.free()
     grouped = lines.join(found, "id", "left").select("doc_id", "line_no", F.coalesce("component", "id").alias("component"))
     heads = grouped.groupBy("component").agg(F.min(F.struct("doc_id", "line_no")).alias("head"), F.count("*").alias("n")).where("n > 1").select("component", "head")
