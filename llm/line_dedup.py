@@ -117,23 +117,21 @@ def line_similarities(left: pa.Array, right: pa.Array) -> np.ndarray:
     cuts = np.concatenate([[0], np.flatnonzero(np.diff(block)) + 1, [len(size)]]) if len(size) else np.zeros(1, np.int64)
     out = np.zeros(len(size))
     for a, z in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-        sides = [_distinct(*char_grams(x.slice(a, z - a))) for x in (left, right)]
+        sides = [char_grams(x.slice(a, z - a)) for x in (left, right)]
         row, gram = (np.concatenate(x) for x in zip(*sides, strict=True))
-        order = np.lexsort((gram, row))
-        row, gram = row[order], gram[order]
-        both = np.bincount(row[1:][(row[1:] == row[:-1]) & (gram[1:] == gram[:-1])], minlength=z - a)
-        out[a:z] = both / np.maximum(np.bincount(row, minlength=z - a) - both, 1)
+        if not len(row):
+            continue
+        key = K.mix(gram + K.mix(row.astype(np.uint64) + np.uint64(1)))  # one number for a row's run: a single sort
+        order = np.argsort(key)
+        key = key[order]
+        starts = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+        right_side = order >= len(sides[0][0])
+        both = np.logical_or.reduceat(right_side, starts) & ~np.logical_and.reduceat(right_side, starts)
+        at = row[order[starts]]
+        out[a:z] = np.bincount(at[both], minlength=z - a) / np.maximum(np.bincount(at, minlength=z - a), 1)
     return out
 
 
-def _distinct(row: np.ndarray, gram: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    order = np.lexsort((gram, row))
-    row, gram = row[order], gram[order]
-    new = np.ones(len(row), bool)
-    new[1:] = (row[1:] != row[:-1]) | (gram[1:] != gram[:-1])
-    return row[new], gram[new]
-
-
 def line_texts(docs: DataFrame, lines: DataFrame, ids: DataFrame) -> DataFrame:
     """(id, grams) of the lines named by ids, each the line itself, from its first coordinate: its runs are made where it is compared."""
     ship(docs.sparkSession)
@@ -144,7 +142,9 @@ def line_texts(docs: DataFrame, lines: DataFrame, ids: DataFrame) -> DataFrame:
                 texts, row, _, _ = line_table(part)
                 off, flat = part.column(2).offsets.to_numpy(), part.column(2).values.to_numpy(zero_copy_only=False)
                 base = np.searchsorted(row, np.arange(part.num_rows))
-                chosen = texts.take(pa.array(flat[off[0] : off[-1]] + np.repeat(base, np.diff(off))))
+                number, ends = flat[off[0] : off[-1]], np.append(base[1:], len(row))
+                fits = number < np.repeat(ends - base, np.diff(off))  # rows that share an id may differ in length
+                chosen = texts.take(pa.array((number + np.repeat(base, np.diff(off)))[fits]))
                 yield pa.RecordBatch.from_arrays([pa.array(line_ids(chosen)), chosen.cast(pa.string())], names=["id", "grams"])
 
     where = lines.join(ids, "id").groupBy("id").agg(F.min(F.struct("doc_id", "line_no")).alias("at"))
