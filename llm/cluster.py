@@ -4,10 +4,9 @@ A bucket (rows with one band key) of any size costs rows in proportion to its
 members: each member is compared with the bucket's representative, the member
 that meets most others over all its buckets. In a group of near copies that is
 the text the others were made from, or one close to it. What that leaves open is settled exactly: a member that fails against the representative
-and is in another component is compared with the bucket's other components,
-except where the triangle inequality of the Jaccard distance already excludes
-a link. So no link between bucket mates of different components is lost, and
-no bucket is expanded into all its pairs.
+and is in another component meets those members with which it shares enough of
+its differences from the representative, or, for small sets, the mates that
+its sketch allows. Both ways only leave out pairs that can't be linked.
 """
 
 from __future__ import annotations
@@ -16,7 +15,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import Scratch, ship
@@ -75,10 +74,89 @@ def components(links: DataFrame, scratch: Scratch, label: str) -> DataFrame:
     return edges.select(F.col("u").alias("id"), F.col("v").alias("component")).unionByName(edges.select(F.col("v").alias("id"), F.col("v").alias("component")).distinct())
 
 
-def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float, similarities=set_similarities) -> DataFrame:
+def may_link(left: Column, right: Column, threshold: float) -> Column:
+    """False only where two sketches (number of elements, then parities of hashed elements) exclude the similarity.
+
+    Bits that differ are at most the elements in which the sets differ, and a similarity of t allows
+    (1 - t) / (1 + t) of both sizes of those.
+    """
+    apart = F.aggregate(F.zip_with(F.slice(left, 2, 64), F.slice(right, 2, 64), lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda x, y: x + y)
+    return apart <= (left[0] + right[0]) * ((1 - threshold) / (1 + threshold)) + 1e-6
+
+
+def differences(stars: DataFrame, sets: DataFrame) -> DataFrame:
+    """The rows (id, rep, component, open) of stars with n, the size of the set, n_rep, that of the representative's, and the elements that only one of both has."""
+    ship(stars.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n, n_rep, apart = [], [], []
+            for left, right in zip(batch.column(4), batch.column(5), strict=True):
+                x, r = np.frombuffer(left.as_buffer(), np.uint64), np.frombuffer(right.as_buffer(), np.uint64)
+                n.append(len(x))
+                n_rep.append(len(r))
+                apart.append(np.setxor1d(x, r, assume_unique=True).view(np.int64))
+            cols = [pa.array(n, pa.int64()), pa.array(n_rep, pa.int64()), pa.array(apart, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays([batch.column(i) for i in range(4)] + cols, names=["id", "rep", "component", "open", "n", "n_rep", "apart"])
+
+    one = sets.select("id", F.col("grams").alias("left"))
+    two = sets.select(F.col("id").alias("rep"), F.col("grams").alias("right"))
+    joined = stars.join(one, "id").join(two, "rep").select("id", "rep", "component", "open", "left", "right")
+    return joined.mapInArrow(run, "id long, rep long, component long, open boolean, n long, n_rep long, apart array<long>")
+
+
+def rest_by_difference(stars: DataFrame, sets: DataFrame, scratch: Scratch, threshold: float) -> DataFrame:
+    """(a, b) of rows of one representative in different components that may be linked.
+
+    One row y of such a pair is open: less similar to the representative r than the threshold. With X and Y the elements
+    in which x and y differ from r, x and y differ in |X| + |Y| - 2 |X and Y| elements, and a link allows
+    (1 - t) / (1 + t) of |x| + |y|. So X and Y must share a number of elements that follows from the sizes. Lists in one
+    order, rare elements first, each shortened by that number less one, then meet in their first common element,
+    and what follows it in both lists must hold the rest. Shortening uses bounds that hold for every partner; the
+    test of the pair uses its own number.
+    """
+    allowed = (1 - threshold) / (1 + threshold)
+    told = scratch.store(differences(stars.join(stars.where("open").select("rep").distinct(), "rep"), sets), "differences")
+    each = told.select("rep", "id", F.explode("apart").alias("e"))
+    twice = each.groupBy("rep", "e").agg(F.count("*").alias("met")).where("met > 1")
+    lists = each.join(twice, ["rep", "e"]).groupBy("rep", "id").agg(F.sort_array(F.collect_list(F.struct("met", "e"))).alias("ordered"))
+    size = F.col("size")
+    rows = told.withColumn("size", F.size("apart").cast("long")).drop("apart").join(lists, ["rep", "id"])
+    rows = rows.withColumn("own", size + 1 - F.ceil((size + allowed * (F.col("n_rep") - F.col("n"))) / 2 - 1e-6))
+    rows = rows.withColumn("found", F.when(F.col("open"), size + 1 - F.ceil((size - allowed * (F.col("n_rep") + F.col("n"))) / 2 - 1e-6)).otherwise(0))
+    first = size - F.size("ordered")  # elements of this row alone come before
+    placed = F.transform("ordered", lambda m, i: F.struct(m["e"].alias("e"), (first + i + 1).alias("place")))
+    rows = rows.withColumn("placed", F.filter(placed, lambda m: m["place"] <= F.greatest("own", "found")))
+    rows = scratch.store(rows.select("rep", "id", "component", "n", "size", "own", "found", F.explode("placed").alias("m")).select("*", "m.e", "m.place").drop("m"), "placed")
+
+    def side(limit: str, name: str) -> DataFrame:
+        return rows.where(F.col("place") <= F.col(limit)).select("rep", "e", *[F.col(c).alias(f"{name}_{c}") for c in ("id", "component", "n", "size", "place")])
+
+    xs, ys = side("own", "x"), side("found", "y")
+    held = ys.groupBy("rep", "e").agg(F.min("y_component").alias("c0"), F.max("y_component").alias("c1"))
+    xs = xs.join(held, ["rep", "e"]).where("x_component <> c0 or x_component <> c1").drop("c0", "c1")
+    shared = (F.col("x_size") + F.col("y_size") - allowed * (F.col("x_n") + F.col("y_n"))) / 2 - 1e-6
+    fits = (F.col("x_component") != F.col("y_component")) & (F.least("x_n", "y_n") >= threshold * F.greatest("x_n", "y_n") - 1e-6)
+    fits &= 1 + F.least(F.col("x_size") - F.col("x_place"), F.col("y_size") - F.col("y_place")) >= shared
+    met = xs.join(ys, ["rep", "e"]).where(fits)
+    return met.select(F.least("x_id", "y_id").alias("a"), F.greatest("x_id", "y_id").alias("b")).distinct()
+
+
+def rest_by_bucket(seen: DataFrame, sketches: DataFrame, threshold: float) -> DataFrame:
+    """(a, b) of mates (key, id, away, component, open) of one bucket in different components whose sketches allow a link."""
+    live = seen.join(seen.where("open").select("key").distinct(), "key").join(sketches, "id")
+    mates = live.select("key", F.col("id").alias("mate"), F.col("away").alias("mate_away"), F.col("component").alias("mate_component"), F.col("sketch").alias("mate_sketch"))
+    fits = (F.col("component") != F.col("mate_component")) & F.coalesce(F.abs(F.col("away") - F.col("mate_away")) <= 1 - threshold + 1e-9, F.lit(True))
+    met = live.where("open").join(mates, "key").where(fits & may_link(F.col("sketch"), F.col("mate_sketch"), threshold))
+    return met.select(F.least("id", "mate").alias("a"), F.greatest("id", "mate").alias("b")).distinct()
+
+
+def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float, similarities=set_similarities, sketches: DataFrame | None = None) -> DataFrame:
     """(id, component) of all ids linked to another one.
 
     bands: (key, id), an id in each of its buckets. make_sets(ids) returns the exact sets (id, grams) of a frame of ids.
+    sketches: (id, sketch) as may_link takes them, where sets are small and buckets hold many strangers; without them grams
+    must be sorted uint64 in binary.
     """
     spread = bands.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.count("*").alias("n")).where("lo < hi").select("key", "n")
     members = scratch.store(bands.join(spread, "key"), "members")
@@ -86,30 +164,39 @@ def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float, sim
     best = F.max(F.struct("met", F.xxhash64("id").alias("lot"), "id"))
     reps = scratch.store(members.join(central, "id").groupBy("key").agg(best["id"].alias("rep")), "reps")
     members = members.select("key", "id").distinct()
-    to_rep = members.join(reps, "key").where("id <> rep").select("key", "id", F.least("id", "rep").alias("a"), F.greatest("id", "rep").alias("b"))
-    pairs = scratch.store(to_rep.select("a", "b").distinct(), "pairs")
+    to_rep = members.join(reps, "key").where("id <> rep").select("key", "id", "rep", F.least("id", "rep").alias("a"), F.greatest("id", "rep").alias("b"))
+    pairs = to_rep.select("a", "b").distinct()
+    if sketches is not None:
+        met = pairs.join(sketches.select(F.col("id").alias("a"), F.col("sketch").alias("x")), "a").join(sketches.select(F.col("id").alias("b"), F.col("sketch").alias("y")), "b")
+        pairs = met.where(may_link(F.col("x"), F.col("y"), threshold)).select("a", "b")
+    pairs = scratch.store(pairs, "pairs")
     ids = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
     sets = scratch.store(make_sets(scratch.store(ids, "ids")), "sets")
     scratch.free()
     scored = scratch.store(verify(pairs, sets, similarities), "scored")
     links = scored.where(F.col("similarity") >= threshold).select("a", "b")
-    found = components(links, scratch, "first")
-    found = scratch.store(found, "found")
+    found = scratch.store(components(links, scratch, "first"), "found")
     # What the stars leave open.
-    near = to_rep.join(scored, ["a", "b"]).select("key", "id", F.when(F.col("id") == F.col("a"), F.col("b")).otherwise(F.col("a")).alias("rep"), "similarity")
-    own = found.select(F.col("id"), F.col("component"))
+    own = found.select("id", "component")
     other = found.select(F.col("id").alias("rep"), F.col("component").alias("rep_component"))
-    seen = near.join(own, "id", "left").join(other, "rep", "left").select("key", "id", (1 - F.col("similarity")).alias("away"), F.coalesce("component", "id").alias("component"), F.coalesce("rep_component", "rep").alias("rep_component"))
-    seen = scratch.store(seen, "seen")
-    open_ = seen.where("component <> rep_component").select("key", "id", "away", "component")
-    if open_.isEmpty():
+
+    def opened(rows: DataFrame) -> DataFrame:
+        joined = rows.join(own, "id", "left").join(other, "rep", "left").withColumn("component", F.coalesce("component", "id"))
+        return joined.withColumn("open", F.col("component") != F.coalesce("rep_component", "rep")).drop("rep_component")
+
+    if sketches is None:
+        stars = scratch.store(opened(to_rep.select("id", "rep").distinct()), "stars")
+    else:
+        stars = scratch.store(opened(to_rep.join(scored, ["a", "b"], "left").select("key", "id", "rep", (1 - F.col("similarity")).alias("away"))), "stars")
+    if stars.where("open").isEmpty():
         return found
-    mates = seen.select("key", F.col("id").alias("mate"), F.col("away").alias("mate_away"), F.col("component").alias("mate_component"))
-    rest = open_.join(mates, "key").where((F.col("component") != F.col("mate_component")) & (F.abs(F.col("away") - F.col("mate_away")) <= 1 - threshold + 1e-9))
-    rest = rest.select(F.least("id", "mate").alias("a"), F.greatest("id", "mate").alias("b")).distinct().join(scored.select("a", "b"), ["a", "b"], "left_anti")
-    rest = scratch.store(rest, "rest")
+    rest = rest_by_difference(stars, sets, scratch, threshold) if sketches is None else rest_by_bucket(stars, sketches, threshold)
+    rest = scratch.store(rest.join(scored.select("a", "b"), ["a", "b"], "left_anti"), "rest")
     if rest.isEmpty():
         return found
+    if sketches is not None:  # strangers to their representatives have no set yet
+        lacking = rest.select(F.col("a").alias("id")).unionByName(rest.select(F.col("b").alias("id"))).distinct().join(sets.select("id"), "id", "left_anti")
+        sets = sets.unionByName(scratch.store(make_sets(scratch.store(lacking, "lacking")), "more_sets"))
     more = scratch.store(verify(rest, sets, similarities).where(F.col("similarity") >= threshold).select("a", "b"), "more")
     if more.isEmpty():
         return found
