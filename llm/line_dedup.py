@@ -87,8 +87,20 @@ def one_permutation(row: np.ndarray, grams: np.ndarray, n: int) -> np.ndarray:
         sign[r, c] = own[r, source]
 
 
+def parities(row: np.ndarray, grams: np.ndarray, n: int) -> np.ndarray:
+    """Sketch of each line (n x 5): its number of distinct runs, then 256 parities of hashed runs."""
+    order = np.lexsort((grams, row))
+    row, grams = row[order], grams[order]
+    new = np.ones(len(row), bool)
+    new[1:] = (row[1:] != row[:-1]) | (grams[1:] != grams[:-1])
+    row, grams = row[new], grams[new]
+    bits = np.bincount(row * 256 + (grams & np.uint64(255)).astype(np.int64), minlength=n * 256).reshape(n, 256) & 1
+    words = np.packbits(bits.astype(np.uint8), axis=1).view(np.int64).reshape(n, 4)
+    return np.concatenate([np.bincount(row, minlength=n).astype(np.int64)[:, None], words], axis=1)
+
+
 def line_bands(docs: DataFrame) -> DataFrame:
-    """(doc_id, line_no, id, bands) of the lines with a word; bands only on a line's first mention in a slice."""
+    """(doc_id, line_no, id, bands, sketch) of the lines with a word; bands and sketch only on a line's first mention in a slice."""
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -103,11 +115,12 @@ def line_bands(docs: DataFrame) -> DataFrame:
                 fresh[one] = True
                 grow, grams = char_grams(lines.filter(pa.array(fresh)))
                 keys = band_keys(one_permutation(grow, grams, int(fresh.sum())), BANDS, ROWS)
-                offsets = np.concatenate([[0], np.cumsum(fresh * BANDS)]).astype(np.int32)
+                sketch = parities(grow, grams, int(fresh.sum()))
+                offsets, ends = (np.concatenate([[0], np.cumsum(fresh * k)]).astype(np.int32) for k in (BANDS, 5))
                 doc = part.column(0).take(pa.array(row[at]))
-                yield pa.RecordBatch.from_arrays([doc, pa.array(number[at].astype(np.int32)), pa.array(ids), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys.ravel()))], names=["doc_id", "line_no", "id", "bands"])
+                yield pa.RecordBatch.from_arrays([doc, pa.array(number[at].astype(np.int32)), pa.array(ids), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys.ravel())), pa.ListArray.from_arrays(pa.array(ends), pa.array(sketch.ravel()))], names=["doc_id", "line_no", "id", "bands", "sketch"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null").mapInArrow(run, "doc_id long, line_no int, id long, bands array<long>")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null").mapInArrow(run, "doc_id long, line_no int, id long, bands array<long>, sketch array<long>")
 
 
 def line_similarities(left: pa.Array, right: pa.Array) -> np.ndarray:
@@ -165,7 +178,8 @@ def dedup_lines(docs: DataFrame, scratch: Scratch, threshold: float = THRESHOLD,
     marked = scratch.store(line_bands(docs), "lines")
     lines = marked.select("doc_id", "line_no", "id")
     bands = marked.select(F.explode("bands").alias("key"), "id")
-    found = cluster(bands, lambda ids: line_texts(docs, lines, ids), scratch, threshold, line_similarities)
+    sketches = marked.where(F.size("sketch") > 0).groupBy("id").agg(F.any_value("sketch").alias("sketch"))
+    found = cluster(bands, lambda ids: line_texts(docs, lines, ids), scratch, threshold, line_similarities, sketches)
     scratch.free()
     grouped = lines.join(found, "id", "left").select("doc_id", "line_no", F.coalesce("component", "id").alias("component"))
     heads = grouped.groupBy("component").agg(F.min(F.struct("doc_id", "line_no")).alias("head"), F.count("*").alias("n")).where("n > 1").select("component", "head")

@@ -121,3 +121,41 @@ def test_toxicity_learns():
     net = train(texts[:180], toxic[:180])
     score = net.score(pa.array([*texts[180:], ""]))
     assert score[:-1][toxic[180:]].min() > score[:-1][~toxic[180:]].max() and 0 <= score[-1] <= 1
+
+
+@pytest.mark.parametrize("sketched", [False, True])
+def test_cluster_loses_no_link_of_one_bucket(spark, sketched):
+    """Near copies of two texts around the threshold, all in one bucket: the classes are those of all pairs."""
+    import numpy as np
+
+    from llm.cluster import cluster, jaccard
+    from llm.line_dedup import parities
+
+    rng = np.random.default_rng(7)
+    sets = {}
+    for base in (rng.integers(0, 2**62, 90), rng.integers(0, 2**62, 70)):
+        families = [base, np.concatenate([base[12:], rng.integers(0, 2**62, 9)])]
+        for k in range(60):
+            own = families[k % 2]
+            keep = own[rng.random(len(own)) > rng.choice([0.02, 0.1, 0.15])]
+            sets[len(sets) + 1] = np.unique(np.concatenate([keep, rng.integers(0, 2**62, rng.integers(0, 12))]).astype(np.uint64))
+    ids = sorted(sets)
+    root = {i: i for i in ids}
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in ids:
+        for j in ids:
+            if i < j and jaccard(sets[i], sets[j]) >= 0.8:
+                a, b = sorted((find(i), find(j)))
+                root[b] = a
+    want = {i: find(i) for i in ids}
+    table = spark.createDataFrame([(i, s.tobytes()) for i, s in sets.items()], "id long, grams binary")
+    rows, grams = np.repeat(np.arange(len(ids)), [len(sets[i]) for i in ids]), np.concatenate([sets[i] for i in ids])
+    sketches = spark.createDataFrame([(i, s.tolist()) for i, s in zip(ids, parities(rows, grams, len(ids)), strict=True)], "id long, sketch array<long>") if sketched else None
+    bands = spark.createDataFrame([(1, i) for i in ids], "key long, id long")
+    got = {i: i for i in ids} | {r["id"]: r["component"] for r in cluster(bands, lambda wanted: table.join(wanted, "id"), Scratch(spark, "t"), 0.8, sketches=sketches).collect()}
+    assert len(set(want.values())) > 2 and got == want
