@@ -78,10 +78,18 @@ def may_link(left: Column, right: Column, threshold: float) -> Column:
     """False only where two sketches (number of elements, then parities of hashed elements) exclude the similarity.
 
     Bits that differ are at most the elements in which the sets differ, and a similarity of t allows
-    (1 - t) / (1 + t) of both sizes of those.
+    (1 - t) / (1 + t) of both sizes of those. Of two sketches the longer is folded once; sets whose sketches differ by
+    more than one doubling must differ too much in size.
     """
-    apart = F.aggregate(F.zip_with(F.slice(left, 2, 64), F.slice(right, 2, 64), lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda x, y: x + y)
-    return apart <= (left[0] + right[0]) * ((1 - threshold) / (1 + threshold)) + 1e-6
+
+    def folded(x: Column, y: Column) -> Column:
+        half = ((F.size(x) - 1) / 2).cast("int")
+        short = F.zip_with(F.slice(x, F.lit(2), half), F.slice(x, half + 2, half), lambda a, b: a.bitwiseXOR(b))
+        return F.when(F.size(x) > F.size(y), short).otherwise(F.slice(x, F.lit(2), F.size(x) - 1))
+
+    bits = F.zip_with(folded(left, right), folded(right, left), lambda x, y: F.bit_count(x.bitwiseXOR(y)))
+    apart = F.aggregate(bits, F.lit(0), lambda x, y: x + y)
+    return (F.least(left[0], right[0]) >= threshold * F.greatest(left[0], right[0]) - 1e-6) & (apart <= (left[0] + right[0]) * ((1 - threshold) / (1 + threshold)) + 1e-6)
 
 
 def differences(stars: DataFrame, sets: DataFrame) -> DataFrame:

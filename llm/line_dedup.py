@@ -87,16 +87,34 @@ def one_permutation(row: np.ndarray, grams: np.ndarray, n: int) -> np.ndarray:
         sign[r, c] = own[r, source]
 
 
-def parities(row: np.ndarray, grams: np.ndarray, n: int) -> np.ndarray:
-    """Sketch of each line (n x 5): its number of distinct runs, then 256 parities of hashed runs."""
+def parities(row: np.ndarray, grams: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sketches of n lines, flat, and where each begins: its number of distinct runs, then parities of hashed runs.
+
+    The number of bits is the power of two from twice to four times that of runs, within 128 and 8,192.
+    """
     order = np.lexsort((grams, row))
     row, grams = row[order], grams[order]
     new = np.ones(len(row), bool)
     new[1:] = (row[1:] != row[:-1]) | (grams[1:] != grams[:-1])
     row, grams = row[new], grams[new]
-    bits = np.bincount(row * 256 + (grams & np.uint64(255)).astype(np.int64), minlength=n * 256).reshape(n, 256) & 1
-    words = np.packbits(bits.astype(np.uint8), axis=1).view(np.int64).reshape(n, 4)
-    return np.concatenate([np.bincount(row, minlength=n).astype(np.int64)[:, None], words], axis=1)
+    count = np.bincount(row, minlength=n)
+    width = 2 ** np.clip(np.ceil(np.log2(np.maximum(count, 1))).astype(np.int64) + 1, 7, 13)
+    first = np.concatenate([[0], np.cumsum(width)])
+    at = first[row] + (grams & (width[row] - 1).astype(np.uint64)).astype(np.int64)
+    bits = (np.bincount(at, minlength=first[-1]) & 1).astype(np.uint8)
+    offsets = np.concatenate([[0], np.cumsum(width // 64 + 1)])
+    out = np.zeros(offsets[-1], np.int64)
+    heads = np.zeros(len(out), bool)
+    heads[offsets[:-1]] = True
+    out[heads], out[~heads] = count, np.packbits(bits).view(np.int64)
+    return out, offsets
+
+
+def _at(mask: np.ndarray, values: np.ndarray) -> np.ndarray:
+    """The values at the places of the mask, 0 elsewhere."""
+    out = np.zeros(len(mask), np.int64)
+    out[mask] = values
+    return out
 
 
 def line_bands(docs: DataFrame) -> DataFrame:
@@ -115,10 +133,10 @@ def line_bands(docs: DataFrame) -> DataFrame:
                 fresh[one] = True
                 grow, grams = char_grams(lines.filter(pa.array(fresh)))
                 keys = band_keys(one_permutation(grow, grams, int(fresh.sum())), BANDS, ROWS)
-                sketch = parities(grow, grams, int(fresh.sum()))
-                offsets, ends = (np.concatenate([[0], np.cumsum(fresh * k)]).astype(np.int32) for k in (BANDS, 5))
+                sketch, begins = parities(grow, grams, int(fresh.sum()))
+                offsets, ends = (np.concatenate([[0], np.cumsum(x)]).astype(np.int32) for x in (fresh * BANDS, _at(fresh, np.diff(begins))))
                 doc = part.column(0).take(pa.array(row[at]))
-                yield pa.RecordBatch.from_arrays([doc, pa.array(number[at].astype(np.int32)), pa.array(ids), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys.ravel())), pa.ListArray.from_arrays(pa.array(ends), pa.array(sketch.ravel()))], names=["doc_id", "line_no", "id", "bands", "sketch"])
+                yield pa.RecordBatch.from_arrays([doc, pa.array(number[at].astype(np.int32)), pa.array(ids), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys.ravel())), pa.ListArray.from_arrays(pa.array(ends), pa.array(sketch))], names=["doc_id", "line_no", "id", "bands", "sketch"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null").mapInArrow(run, "doc_id long, line_no int, id long, bands array<long>, sketch array<long>")
 

@@ -155,7 +155,8 @@ def test_cluster_loses_no_link_of_one_bucket(spark, sketched):
     want = {i: find(i) for i in ids}
     table = spark.createDataFrame([(i, s.tobytes()) for i, s in sets.items()], "id long, grams binary")
     rows, grams = np.repeat(np.arange(len(ids)), [len(sets[i]) for i in ids]), np.concatenate([sets[i] for i in ids])
-    sketches = spark.createDataFrame([(i, s.tolist()) for i, s in zip(ids, parities(rows, grams, len(ids)), strict=True)], "id long, sketch array<long>") if sketched else None
+    flat, at = parities(rows, grams, len(ids))
+    sketches = spark.createDataFrame([(i, flat[a:z].tolist()) for i, a, z in zip(ids, at[:-1], at[1:], strict=True)], "id long, sketch array<long>") if sketched else None
     bands = spark.createDataFrame([(1, i) for i in ids], "key long, id long")
     got = {i: i for i in ids} | {r["id"]: r["component"] for r in cluster(bands, lambda wanted: table.join(wanted, "id"), Scratch(spark, "t"), 0.8, sketches=sketches).collect()}
     assert len(set(want.values())) > 2 and got == want
