@@ -19,6 +19,8 @@ once if they agree and not at all if they contradict each other; empty tables gi
 
 from __future__ import annotations
 
+from math import log, pi
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -34,8 +36,6 @@ SIGNALS = {
     "mean_chars": (30.0, 25.0, 20.0, 16.0, 14.0, 13.0, 12.0, 11.0, 10.0, 9.0, 8.0),
 }
 ALPHA, DELTA = 0.005, 0.05
-#: Labelled rows of a stratum that the bound uses at most, taken by hash.
-HOLDOUT = 200_000
 
 
 def repeat_words(words: Column) -> Column:
@@ -81,18 +81,31 @@ def signals() -> dict[str, Column]:
     }
 
 
+def stirling_error(x: Column) -> Column:
+    """log(x!) less Stirling's formula, for x of 1 or more: from the factorial where that fits a long, by its series beyond."""
+    d = x.cast("double")
+    small = F.log(F.factorial(F.least(x, F.lit(20)).cast("int"))) - (d + 0.5) * F.log(d) + d - F.lit(0.5 * log(2 * pi))
+    return F.when(x <= 20, small).otherwise((F.lit(1 / 12) - (F.lit(1 / 360) - F.lit(1 / 1260) / (d * d)) / (d * d)) / d)
+
+
 def binomial_tail(n: Column, k: Column, p: float) -> Column:
-    """P(Bin(n, p) <= k), exact, summed in logarithms so that large n doesn't underflow."""
-    odds = F.lit(p / (1 - p))
-    start = F.struct((n * F.log1p(F.lit(-p))).alias("term"), (n * F.log1p(F.lit(-p))).alias("sum"))
+    """P(Bin(n, p) <= k), 1 from the mean on. Summed from k downwards, where terms only fall.
+
+    The term m places below k is at most exp(-m (m - 1) / 2k) of the one at k, so about sqrt(120 k) terms hold the sum to double
+    precision whatever n is. The term at k is written as deviations from the mean: no large logarithms cancel.
+    """
+    q, rest = 1 - p, n - k
+    at_k = F.exp(
+        -k * F.log(k / (n * p)) - rest * F.log(rest / (n * q)) + 0.5 * F.log(n / (F.lit(2 * pi) * k * rest)) + stirling_error(n) - stirling_error(k) - stirling_error(rest)
+    )
 
-    def step(acc: Column, i: Column) -> Column:
-        term = acc["term"] + F.log((n - i + 1) / i * odds)
-        high, low = F.greatest(acc["sum"], term), F.least(acc["sum"], term)
-        return F.struct(term.alias("term"), (high + F.log1p(F.exp(low - high))).alias("sum"))
+    def step(acc: Column, j: Column) -> Column:
+        term = acc["term"] * ((k - j + 1) * F.lit(q) / ((rest + j) * F.lit(p)))
+        return F.struct(term.alias("term"), (acc["sum"] + term).alias("sum"))
 
-    total = F.aggregate(F.sequence(F.lit(1).cast("long"), k), start, step, lambda acc: F.exp(acc["sum"]))
-    return F.when(k >= n * p, 1.0).when(k < 1, F.exp(n * F.log1p(F.lit(-p)))).otherwise(total)
+    places = F.sequence(F.lit(1).cast("long"), F.least(k, F.ceil(F.sqrt(k * 120.0)) + 2))
+    total = F.aggregate(places, F.struct(F.lit(1.0).alias("term"), F.lit(1.0).alias("sum")), step, lambda acc: acc["sum"])
+    return F.when(k >= n * p, 1.0).when(k < 1, F.exp(n * F.log1p(F.lit(-p)))).otherwise(at_k * total)
 
 
 def certified_cutoffs(counts: DataFrame, labels: DataFrame, alpha: float = ALPHA, delta: float = DELTA) -> DataFrame:
@@ -101,10 +114,7 @@ def certified_cutoffs(counts: DataFrame, labels: DataFrame, alpha: float = ALPHA
     The result has at most strata times signals rows."""
     truth = labels.where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min("quality").alias("good"), F.max("quality").alias("top")).where("good = top")
     rows = counts.where(~F.col("base_failed")).join(truth, "doc_id")
-    size = rows.groupBy("stratum").agg(F.count("*").alias("n")).withColumnRenamed("stratum", "s")
-    share = F.least(F.lit(1.0), F.lit(float(HOLDOUT)) / F.col("n"))
-    rows = rows.join(size, F.col("stratum").eqNullSafe(F.col("s"))).where(F.pmod(F.xxhash64(F.lit(5), "doc_id"), F.lit(1_000_000)) < share * 1_000_000)
-    # One aggregation: for each stratum, a count of good and bad rows over each candidate cutoff.
+    # One aggregation over every labelled row: for each stratum, a count of good and bad rows over each candidate cutoff.
     good = F.col("good") == 1
     aggs = [F.count_if(good).alias("goods")]
     for name, value in signals().items():

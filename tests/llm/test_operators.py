@@ -160,3 +160,32 @@ def test_cluster_loses_no_link_of_one_bucket(spark, sketched):
     bands = spark.createDataFrame([(1, i) for i in ids], "key long, id long")
     got = {i: i for i in ids} | {r["id"]: r["component"] for r in cluster(bands, lambda wanted: table.join(wanted, "id"), Scratch(spark, "t"), 0.8, sketches=sketches).collect()}
     assert len(set(want.values())) > 2 and got == want
+
+
+def test_binomial_tail_is_exact(spark):
+    from fractions import Fraction
+    from math import comb
+
+    from pyspark.sql import functions as F
+
+    from llm.quality_rules import binomial_tail
+
+    cases = [(300, 0), (300, 1), (5_000, 3), (5_000, 20), (5_000, 24), (20_000, 60), (20_000, 99), (300, 2)]
+    p = Fraction(1, 200)
+    want = [1.0 if k >= n * p else float(sum(comb(n, i) * p**i * (1 - p) ** (n - i) for i in range(k + 1))) for n, k in cases]
+    got = [r["x"] for r in spark.createDataFrame(cases, "n long, k long").coalesce(1).select(binomial_tail(F.col("n"), F.col("k"), 0.005).alias("x")).collect()]
+    assert got == pytest.approx(want, rel=1e-9)
+
+
+def test_cutoffs_count_every_labelled_row(spark):
+    """600,000 good rows, 2,870 of them over all symbol cutoffs: that many certify, a third of them would not."""
+    from pyspark.sql import functions as F
+
+    from llm.quality_rules import SIGNALS, certified_cutoffs
+
+    over = (F.col("id") < 2870) | (F.col("id") >= 600_000)
+    zeros = [F.lit(0).cast("long").alias(c) for c in ("n_dup_lines", "n_repeat_words")]
+    counts = spark.range(600_100).select(F.col("id").alias("doc_id"), F.lit("en").alias("stratum"), F.lit(100).alias("n_words"), F.lit(500).alias("word_chars"), F.when(over, 500).otherwise(0).alias("n_symbols"), *zeros, F.lit(5).alias("n_lines"), F.lit(False).alias("base_failed"))
+    labels = spark.range(600_100).select(F.col("id").alias("doc_id"), (F.col("id") < 600_000).cast("int").alias("quality"))
+    got = [tuple(r) for r in certified_cutoffs(counts, labels).collect()]
+    assert got == [("en", "symbol_share", SIGNALS["symbol_share"][0])]
