@@ -8,6 +8,10 @@ stops as soon as its next arrival is later than every register's first, which
 ends most elements after one draw. Two texts agree in a register with the
 probability Jaccard similarity of their weighted shingles. Bands of registers
 give candidates; exact Jaccard similarity of the shingle sets verifies them.
+As a text that repeats passages may have a low weighted similarity to its near
+copies, a text with repeated shingles is also banded by the signature of the
+same process with equal weights, whose similarity is the verified one. Where
+no shingle repeats both signatures are the same.
 
 Texts with the same word sequence are one entry from the start. Rows: texts
 without words and null texts are grouped with each other only; a null id
@@ -29,7 +33,7 @@ from .cluster import cluster
 from .common import Scratch, ship
 
 SHINGLE, THRESHOLD = 5, 0.8
-#: 24 bands of 5 registers find a pair of similarity 0.8 with probability 0.9999.
+#: 24 bands of 5 registers find a pair of similarity 0.8 of its shingle sets with probability 0.9999.
 BANDS, ROWS = 24, 5
 
 
@@ -84,6 +88,23 @@ def band_keys(sign: np.ndarray, bands: int, rows: int) -> np.ndarray:
     return K.mix(out + K.stream(bands, 72)[None, :]).view(np.int64)
 
 
+def document_bands(rows: np.ndarray, items: np.ndarray, counts: np.ndarray, n_rows: int) -> tuple[np.ndarray, np.ndarray]:
+    """Row and key of every text's bands, ordered by row: BANDS for a text, up to twice as many if a shingle of it repeats."""
+    weighted = band_keys(prob_minhash(rows, items, 1.0 + np.log(counts), n_rows, BANDS * ROWS), BANDS, ROWS)
+    has = np.flatnonzero(np.bincount(rows, minlength=n_rows))
+    repeats = np.zeros(n_rows, bool)
+    repeats[rows[counts > 1]] = True
+    again = np.flatnonzero(repeats)
+    of = repeats[rows]
+    local = np.searchsorted(again, rows[of])
+    equal = band_keys(prob_minhash(local, items[of], np.ones(len(local)), len(again), BANDS * ROWS), BANDS, ROWS)
+    new = equal != weighted[again]
+    row = np.concatenate([np.repeat(has, BANDS), np.repeat(again, new.sum(axis=1))])
+    keys = np.concatenate([weighted[has].ravel(), equal[new]])
+    order = np.argsort(row, kind="stable")
+    return row[order], keys[order]
+
+
 def sequence_hashes(words: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """128 bits of each row's whole word sequence."""
     size = np.diff(first)
@@ -108,10 +129,9 @@ def signatures(docs: DataFrame) -> DataFrame:
                 words = K.word_hashes(b, s, e)
                 h1, h2 = sequence_hashes(words, first)
                 rows, items, counts = shingles(words, first)
-                keys = band_keys(prob_minhash(rows, items, 1.0 + np.log(counts), part.num_rows, BANDS * ROWS), BANDS, ROWS)
-                has = np.diff(first) > 0
-                offsets = np.concatenate([[0], np.cumsum(has * BANDS)]).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(h1), pa.array(h2), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys[has].ravel()))], names=["doc_id", "h1", "h2", "bands"])
+                row, keys = document_bands(rows, items, counts, part.num_rows)
+                offsets = np.searchsorted(row, np.arange(part.num_rows + 1)).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(h1), pa.array(h2), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys))], names=["doc_id", "h1", "h2", "bands"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, h1 long, h2 long, bands array<long>")
 

@@ -189,3 +189,18 @@ def test_cutoffs_count_every_labelled_row(spark):
     labels = spark.range(600_100).select(F.col("id").alias("doc_id"), (F.col("id") < 600_000).cast("int").alias("quality"))
     got = [tuple(r) for r in certified_cutoffs(counts, labels).collect()]
     assert got == [("en", "symbol_share", SIGNALS["symbol_share"][0])]
+
+
+def test_near_copies_meet_though_one_repeats_passages(spark):
+    """Pairs of similarity just over 0.8 (400 shared shingles, 49 own each) where one text repeats a quarter of the shared words 100 times."""
+    from llm.near_dedup import near_duplicates
+
+    rows = []
+    for k in range(24):
+        common = [f"c{k}x{i}" for i in range(404)]
+        one, two = ([f"{side}{k}x{i}" for i in range(45)] for side in "ab")
+        passage = common[:104]
+        rows += [(2 * k, " ".join(common + one)), (2 * k + 1, " ".join(passage * 100 + common[104:] + two))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"]: r["class_id"] for r in near_duplicates(docs, Scratch(spark, "t")).collect()}
+    assert got == {i: i - i % 2 for i, _ in rows}
