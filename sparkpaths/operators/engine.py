@@ -3,7 +3,9 @@
 ``static``: nodes have fixed owners; every request travels, raw, to the owner
 of its target, who relaxes requests one after the other (in order of the sender).
 ``dynamic``: requests are reduced to the best one for each target before and
-after the exchange, and the survivors are dealt out evenly.
+after the exchange, and the survivors are dealt out evenly: arc lists of hubs
+are cut in chunks before they are sent along, and requests, with the distance they
+meet, are dealt row by row to the tasks that relax them. A phase counts what each of these tasks got.
 
 A phase reads distances as of its start. State holds one row for each source
 and node; a phase is one job that rewrites the state (reliably checkpointed)
@@ -92,16 +94,31 @@ def initial_state(arcs: DataFrame, sources: list[int]) -> DataFrame:
     if missing := set(sources) - known:
         raise ValueError(f"sources {sorted(missing)} are not nodes of the graph")
     own = F.col("id") == F.col("sid")
-    return nodes.join(F.broadcast(starts)).select("sid", "id", F.when(own, zero).alias("dist"), F.when(own, F.lit(0).cast("long")).alias("bucket"), F.lit(False).alias("heavy"), *[F.lit(0).cast("long").alias(c) for c in ("c_active", "c_requests", "c_kept", "c_relaxed", "c_moves")])
+    return nodes.join(F.broadcast(starts)).select("sid", "id", F.when(own, zero).alias("dist"), F.when(own, F.lit(0).cast("long")).alias("bucket"), F.lit(False).alias("heavy"), *[F.lit(0).cast("long").alias(c) for c in ("c_active", "c_requests", "c_kept", "c_relaxed", "c_moves")], F.lit(None).cast("array<long>").alias("c_work"))
 
 
 def bucket_of(dist: Column, delta: float) -> Column:
     return F.floor(dist / F.lit(delta)).cast("long")
 
 
-def make_requests(active: DataFrame, arcs: DataFrame) -> DataFrame:
-    """One request for each arc that leaves an active node."""
-    return active.select("sid", F.col("id").alias("src"), "dist").join(arcs, "src").select("sid", "src", "dst", (F.col("dist") + F.col("w")).alias("cand"))
+def hub_chunks(arcs: DataFrame, parts: int) -> tuple[DataFrame, DataFrame]:
+    """The arcs with a chunk number, and (src, chunks) of the few nodes whose arc list has several chunks.
+
+    A chunk holds about a sixteenth of a task's even share of all arcs, so there are at most 16 * parts hubs.
+    """
+    size = max(1, -(-arcs.count() // (16 * parts)))
+    hubs = arcs.groupBy("src").count().where(F.col("count") > size).select("src", F.ceil(F.col("count") / size).cast("long").alias("chunks")).checkpoint()
+    chunk = F.pmod(F.xxhash64("dst"), F.coalesce("chunks", F.lit(1).cast("long")))
+    return arcs.join(F.broadcast(hubs), "src", "left").select("src", "dst", "w", chunk.alias("chunk")), hubs
+
+
+def make_requests(active: DataFrame, arcs: DataFrame, hubs: DataFrame | None = None, parts: int = 8) -> DataFrame:
+    """One request for each arc that leaves an active node; an active hub goes to each chunk of its arcs, which stay where they are."""
+    sent, on = active.select("sid", F.col("id").alias("src"), "dist"), ["src"]
+    if hubs is not None:
+        chunks = F.sequence(F.lit(0).cast("long"), F.coalesce("chunks", F.lit(1).cast("long")) - 1)
+        sent, on = sent.join(F.broadcast(hubs), "src", "left").select("sid", "src", "dist", F.explode(chunks).alias("chunk")).repartition(parts, "src", "chunk"), ["src", "chunk"]
+    return sent.join(arcs, on).select("sid", "src", "dst", (F.col("dist") + F.col("w")).alias("cand"))
 
 
 def strictest(requests: DataFrame) -> DataFrame:
@@ -116,7 +133,7 @@ def deal_evenly(requests: DataFrame, slots: int) -> DataFrame:
 
 
 def relax(state: DataFrame, requests: DataFrame, mode: Mode, delta: float, parts: int) -> DataFrame:
-    """Updates by target: (sid, dst, cand, n_requests, n_kept, n_relaxed, n_moves)."""
+    """Updates by target: (sid, dst, cand, n_requests, n_kept, n_relaxed, n_moves, n_work); n_work: requests by the task they were dealt to, in even modes."""
     now = state.select("sid", F.col("id").alias("dst"), F.col("dist").alias("old"), F.col("bucket").alias("queued_in"))
     target = bucket_of(F.col("cand"), delta)
     if mode.strictest:
@@ -124,26 +141,31 @@ def relax(state: DataFrame, requests: DataFrame, mode: Mode, delta: float, parts
         better = F.col("old").isNull() | (F.col("cand") < F.col("old"))
         moved = better & (F.col("queued_in").isNull() | (F.col("queued_in") != target))
         joined = now.join(best, ["sid", "dst"])
-        return joined.select("sid", "dst", "cand", F.col("n").alias("n_requests"), F.lit(1).cast("long").alias("n_kept"), better.cast("long").alias("n_relaxed"), moved.cast("long").alias("n_moves"))
+        work = F.lit(None).cast("array<long>")
+        if mode.even:
+            joined = deal_evenly(joined, parts).withColumn("task", F.spark_partition_id())
+            work = F.array(*[(F.col("task") == i).cast("long") for i in range(parts)])
+        return joined.select("sid", "dst", "cand", F.col("n").alias("n_requests"), F.lit(1).cast("long").alias("n_kept"), better.cast("long").alias("n_relaxed"), moved.cast("long").alias("n_moves"), work.alias("n_work"))
     # Raw requests travel to the target's owner, who takes them in order of the sender.
     sent = requests.repartition(parts, "dst")
     earlier = Window.partitionBy("sid", "dst").orderBy("src", "cand").rowsBetween(Window.unboundedPreceding, -1)
     seen = now.join(sent, ["sid", "dst"]).withColumn("lowest", F.min("cand").over(earlier))
     again = F.col("lowest").isNotNull() & (F.col("old").isNull() | (F.col("lowest") < F.col("old")))
+    work = F.first(F.lit(None).cast("array<long>"))
+    if mode.even:
+        seen = deal_evenly(seen, parts).withColumn("task", F.spark_partition_id())
+        work = F.array(*[F.count_if(F.col("task") == i) for i in range(parts)])
     current = F.when(again, F.col("lowest")).otherwise(F.col("old"))
     success = current.isNull() | (F.col("cand") < current)
     place_ = F.when(again, bucket_of(F.col("lowest"), delta)).otherwise(F.col("queued_in"))
     moved = success & (place_.isNull() | (place_ != target))
-    return seen.groupBy("sid", "dst").agg(F.min("cand").alias("cand"), F.count("*").alias("n_requests"), F.count("*").alias("n_kept"), F.sum(success.cast("long")).alias("n_relaxed"), F.sum(moved.cast("long")).alias("n_moves"))
+    return seen.groupBy("sid", "dst").agg(F.min("cand").alias("cand"), F.count("*").alias("n_requests"), F.count("*").alias("n_kept"), F.sum(success.cast("long")).alias("n_relaxed"), F.sum(moved.cast("long")).alias("n_moves"), work.alias("n_work"))
 
 
-def step(state: DataFrame, slice_: DataFrame, active: Column, heavy_after: Column, mode: Mode, delta: float, parts: int) -> DataFrame:
+def step(state: DataFrame, slice_: DataFrame, active: Column, heavy_after: Column, mode: Mode, delta: float, parts: int, hubs: DataFrame | None = None) -> DataFrame:
     """One phase: active nodes leave their bucket and send along the slice; targets take what improves them."""
     left = state.select("sid", "id", "dist", F.when(~active | F.col("bucket").isNull(), F.col("bucket")).alias("bucket"), heavy_after.alias("heavy"), active.cast("long").alias("c_active"))
-    sent = state.where(active)
-    if mode.even:
-        sent = deal_evenly(sent, parts)
-    updates = relax(left, make_requests(sent, slice_), mode, delta, parts).withColumnRenamed("dst", "id")
+    updates = relax(left, make_requests(state.where(active), slice_, hubs, parts), mode, delta, parts).withColumnRenamed("dst", "id")
     better = F.col("cand").isNotNull() & (F.col("dist").isNull() | (F.col("cand") < F.col("dist")))
     zero = F.lit(0).cast("long")
     return left.join(updates, ["sid", "id"], "left").select(
@@ -154,6 +176,7 @@ def step(state: DataFrame, slice_: DataFrame, active: Column, heavy_after: Colum
         "heavy",
         "c_active",
         *[F.coalesce(f"n_{c}", zero).alias(f"c_{c}") for c in ("requests", "kept", "relaxed", "moves")],
+        F.col("n_work").alias("c_work"),
     )
 
 
@@ -169,7 +192,11 @@ def run_delta(arcs: DataFrame, sources: list[int], delta: float, mode: Mode = ST
     check_arcs(arcs)
     width = delta if delta != float("inf") else 2.0**60
     with loop_settings(spark, parts):
-        placed = place(arcs.select("src", "dst", "w"), parts, "src")
+        if mode.even:
+            chunked, hubs = hub_chunks(arcs, parts)
+            placed = place(chunked, parts, "src", "chunk")
+        else:
+            placed, hubs = place(arcs.select("src", "dst", "w"), parts, "src"), None
         light, heavy = split_arcs(placed, width) if split_edges else (placed, None)
         state = place(initial_state(placed, sources), parts, "id")
         log: list[Phase] = []
@@ -181,12 +208,12 @@ def run_delta(arcs: DataFrame, sources: list[int], delta: float, mode: Mode = ST
             while True:
                 phase += 1
                 now = F.col("bucket") == k
-                state, nxt = _phase(state, light, F.coalesce(now, F.lit(False)), F.col("heavy") | F.coalesce(now, F.lit(False)), mode, width, parts, seed, log, epoch, phase, "light", k)
+                state, nxt = _phase(state, light, F.coalesce(now, F.lit(False)), F.col("heavy") | F.coalesce(now, F.lit(False)), mode, width, parts, seed, log, epoch, phase, "light", k, hubs)
                 if nxt != k:
                     break
             if heavy is not None:
                 phase += 1
-                state, nxt = _phase(state, heavy, F.col("heavy"), F.lit(False), mode, width, parts, seed, log, epoch, phase, "heavy", k)
+                state, nxt = _phase(state, heavy, F.col("heavy"), F.lit(False), mode, width, parts, seed, log, epoch, phase, "heavy", k, hubs)
             k = nxt
             if k is not None and max_dist is not None and k * width > max_dist:
                 break
@@ -197,15 +224,16 @@ def run_delta(arcs: DataFrame, sources: list[int], delta: float, mode: Mode = ST
         return Result(state.select("sid", "id", "dist"), log, mode, delta, parts, arcs)
 
 
-def _phase(state, slice_, active, heavy_after, mode, delta, parts, seed, log, epoch, phase, kind, k):
+def _phase(state, slice_, active, heavy_after, mode, delta, parts, seed, log, epoch, phase, kind, k, hubs=None):
     began = time.time()
-    state = step(state, slice_, active, heavy_after, mode, delta, parts).checkpoint()
+    state = step(state, slice_, active, heavy_after, mode, delta, parts, hubs).checkpoint()
     sums = [F.sum(f"c_{c}").alias(c) for c in ("active", "requests", "kept", "relaxed", "moves")]
+    dealt = [F.coalesce(F.sum(F.get("c_work", F.lit(i))), F.lit(0)).alias(f"dealt_{i}") for i in range(parts)] if mode.even else []
     distinct = F.count_if(F.col("c_requests") > 0).alias("targets")
-    rows = state.groupBy(owner(F.col("id"), parts, seed).alias("o")).agg(*sums, distinct, F.min("bucket").alias("next")).collect()
+    rows = state.groupBy(owner(F.col("id"), parts, seed).alias("o")).agg(*sums, *dealt, distinct, F.min("bucket").alias("next")).collect()
     total = {c: sum(r[c] for r in rows) for c in ("active", "requests", "kept", "relaxed", "moves", "targets")}
     if mode.even:
-        work = [total["kept"] // parts + (i < total["kept"] % parts) for i in range(parts)]
+        work = [sum(r[f"dealt_{i}"] for r in rows) for i in range(parts)]
     else:
         work = [0] * parts
         for r in rows:

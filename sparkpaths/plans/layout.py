@@ -47,9 +47,9 @@ def portable_hash(*keys: Column) -> Column:
     return F.conv(F.substring(F.md5(F.concat_ws("|", *[k.cast("string") for k in keys]).cast("binary")), 1, 8), 16, 10).cast("long")
 
 
-def place(df: DataFrame, parts: int, key: str) -> DataFrame:
-    """Rows hashed by key and kept so, in a reliable checkpoint."""
-    return df.repartition(parts, key).checkpoint()
+def place(df: DataFrame, parts: int, *keys: str) -> DataFrame:
+    """Rows hashed by the keys and kept so, in a reliable checkpoint."""
+    return df.repartition(parts, *keys).checkpoint()
 
 
 def split_arcs(arcs: DataFrame, delta: float) -> tuple[DataFrame, DataFrame]:

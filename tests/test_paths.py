@@ -51,3 +51,31 @@ def test_rejections(spark, arcs):
 
 def test_advice():
     assert [advisor.advise(k, c) for k, c in (("random", 4), ("skewed", 4), ("skewed", 128), ("grid", 2), ("real", 38))] == [("static", 0.01), ("static", 0.01), ("dynamic", 0.01), ("static", 0.6), ("static", 0.01)]
+
+
+def test_work_is_counted_where_it_happens(arcs, monkeypatch):
+    monkeypatch.setattr(engine, "deal_evenly", lambda requests, slots: requests.repartition(1))
+    for mode in (engine.DYNAMIC, engine.DYNAMIC_ALL):
+        run = engine.run_delta(arcs, [0], 10, mode, 4)
+        assert dist(run.distances) == DIST and run.summary()["imbalance"] == 1.0
+
+
+def test_a_hub_is_spread(spark):
+    """Node 0 holds half of the arcs: its requests are made by all tasks and relaxed in even shares."""
+    from pyspark.sql import functions as F
+
+    from sparkpaths.plans.layout import loop_settings
+
+    star = tables.symmetrise(spark.range(1, 2001).select(F.lit(0).cast("long").alias("src"), F.col("id").alias("dst"), F.lit(1).cast("long").alias("w")))
+    seen, make = [], engine.make_requests
+
+    def watched(*a):
+        made = make(*a)
+        seen.append([r["count"] for r in made.groupBy(F.spark_partition_id().alias("p")).count().collect()])
+        return made
+
+    with pytest.MonkeyPatch.context() as m, loop_settings(spark, 4):
+        m.setattr(engine, "make_requests", watched)
+        run = engine.run_delta(star, [0], 10, engine.DYNAMIC, 4)
+    assert sum(seen[0]) == 2000 and max(seen[0]) < 1000
+    assert max(run.log[0].work) - min(run.log[0].work) <= 16 and sum(run.log[0].work) == 2000
