@@ -79,3 +79,25 @@ def test_a_hub_is_spread(spark):
         run = engine.run_delta(star, [0], 10, engine.DYNAMIC, 4)
     assert sum(seen[0]) == 2000 and max(seen[0]) < 1000
     assert max(run.log[0].work) - min(run.log[0].work) <= 16 and sum(run.log[0].work) == 2000
+
+
+def test_experiments_cover_all_graphs_and_widths(spark, tmp_path, monkeypatch):
+    from sparkpaths import queries
+
+    spark.range(3000).write.parquet(f"{tmp_path}/lineitem.parquet")
+    spark.range(200).write.parquet(f"{tmp_path}/part.parquet")
+    sizes = []
+
+    def run(arcs, sources, delta, mode, parts):
+        sizes.append(arcs.count())
+        phase = engine.Phase(1, 1, "light", 0, 1, 1, 1, 1, 1, 0, [1] * parts, 0.0)
+        return engine.Result(None, [phase], mode, delta, parts)
+
+    monkeypatch.setattr(engine, "run_delta", run)
+    monkeypatch.setattr(tables, "part_supplier", lambda spark, sf_dir: spark.createDataFrame(EDGES, "src long, dst long, w long"))
+    got = {(r["graph"], r["mode"]) for r in queries.density(spark, str(tmp_path)).collect()}
+    assert got == {(f"{k}_c{c}", m) for k in ("random", "skewed") for c in (4, 8, 16, 32, 64, 128) for m in ("static", "dynamic")}
+    assert sizes[0] > 5900  # both directions of nearly all of the 3,000 rows
+    got = {(r["graph"], r["delta"]) for r in queries.delta_sweep(spark, str(tmp_path)).collect()}
+    assert got == {(g, float(d)) for g in ("random_dense", "random_sparse", "skewed_sparse", "grid_square") for d in (10, 50, 100, 300, 600, 2000)}
+    assert len({r["graph"] for r in queries.workload(spark, str(tmp_path)).collect()}) == 7
