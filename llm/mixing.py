@@ -76,16 +76,20 @@ def mix_sources(docs: DataFrame, scratch: Scratch, seed: int = 17, max_repeats:
         .select("doc_id", "source", "text_hash", "size", "source_size", "target", "lot", (F.col("before") + F.col("within")).alias("upto"))
     )
     queued = scratch.store(queued, "queued")
-    # A flow's k-th round ends at k * source_size; a finish time over 2 is never served, since every flow ends its target at 1.
+    # A flow's k-th round ends at k * source_size.
     rounds = F.explode(F.sequence(F.lit(0), F.lit(max_repeats - 1))).alias("round")
     entries = queued.where("size > 0 and target > 0").select("doc_id", "source", "size", "lot", "source_size", "target", "upto", rounds)
-    entries = entries.withColumn("finish", (F.col("round") * F.col("source_size") + F.col("upto")) / F.col("target")).where("finish <= 2")
+    entries = entries.withColumn("finish", (F.col("round") * F.col("source_size") + F.col("upto")) / F.col("target"))
     # Range buckets of finish time; the one where the budget ends is ordered row by row.
     entries = entries.withColumn("slot", F.floor(F.col("finish") * F.lit(buckets * 64)))
-    slots = bucket_starts(entries, [], "slot", "size") if whole["n"] else None
-    if slots is None:
+    if not whole["n"]:
         return queued.select("doc_id", "source", "text_hash", "size", "source_size", "target", F.lit(0).cast("long").alias("taken"), F.lit(0).cast("long").alias("copies"))
-    last = slots.where(F.col("before") + F.col("in_bucket") > whole["words"]).agg(F.min(F.struct("slot", "before")).alias("x")).select("x.slot", "x.before").first()
+    # The budget mostly ends near finish time 1. Where it doesn't by 2, which takes documents larger than a source's target, all entries count.
+    for near in (F.col("finish") <= 2, F.lit(True)):
+        slots = bucket_starts(entries.where(near), [], "slot", "size")
+        last = slots.where(F.col("before") + F.col("in_bucket") > whole["words"]).agg(F.min(F.struct("slot", "before")).alias("x")).select("x.slot", "x.before").first()
+        if last["slot"] is not None:
+            break
     fully = F.lit(True) if last["slot"] is None else F.col("slot") < last["slot"]
     serving = Window.orderBy("finish", F.col("source").asc_nulls_last(), "lot", "doc_id", "size", "round")
     edge = entries.where(F.lit(False) if last["slot"] is None else F.col("slot") == last["slot"])

@@ -204,3 +204,11 @@ def test_near_copies_meet_though_one_repeats_passages(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     got = {r["doc_id"]: r["class_id"] for r in near_duplicates(docs, Scratch(spark, "t")).collect()}
     assert got == {i: i - i % 2 for i, _ in rows}
+
+
+def test_mix_serves_documents_that_end_late(spark):
+    """Source a is one text of 100 words, b one of 30: b is served three times, then a would pass the budget of 130."""
+    from llm.mixing import mix_sources
+
+    d = spark.createDataFrame([(1, "w " * 100, "a"), (2, "v " * 30, "b")], "doc_id long, text string, source string")
+    assert {r["doc_id"]: (r["copies"], r["taken"]) for r in mix_sources(d, Scratch(spark, "t")).collect()} == {1: (0, 0), 2: (3, 90)}
