@@ -23,14 +23,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import textkernel as K
 from .common import ship
 
-#: Labelled rows that the network learns from at most, and bytes of each that training reads (scoring reads whole texts).
-MAX_ROWS, TRAIN_BYTES = 3000, 10_000
+#: Labelled rows that the network learns from at most, and bytes of their whole texts together; half of each for a class.
+MAX_ROWS, TRAIN_BYTES = 3000, 30_000_000
 WINDOW, STRIDE = 32, 16
 WORD_BITS, CHAR_BITS, WORD_DIM, CHAR_DIM, HIDDEN, NGRAM = 15, 15, 6, 6, 8, 4
 EPOCHS, BATCH, RATE, MIN_STEPS, POOL = 7, 128, 0.01, 100, 5
@@ -334,14 +334,17 @@ def _largest_gram(vocab: Vocabulary, odds: LogOdds) -> np.ndarray:
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> tuple[list[str], np.ndarray]:
-    """A bounded sample of labelled rows outside the held-out part, in a fixed order."""
+    """A bounded sample of labelled rows outside the held-out part, in a fixed order; texts are whole, and fewer where they are long."""
     truth = labels.where("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.min("toxic").alias("toxic"), F.max("toxic").alias("top")).where("toxic = top").drop("top")
     rows = docs.select("doc_id", "text").where(F.col("doc_id").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
     rows = rows.join(truth, "doc_id").withColumn("lot", F.xxhash64(F.lit(3), "doc_id"))
     out = []
     for value in (1, 0):
         chosen = rows.where(F.col("toxic") == value).orderBy("lot", "doc_id").limit(max_rows // 2)
-        out += [(r["t"], value) for r in chosen.select(F.substring("text", 1, TRAIN_BYTES).alias("t")).collect()]
+        before = Window.orderBy("lot", "doc_id").rowsBetween(Window.unboundedPreceding, -1)  # over the sample only
+        chosen = chosen.withColumn("others", F.coalesce(F.sum(F.octet_length("text")).over(before), F.lit(0)))
+        fits = (F.col("others") == 0) | (F.col("others") + F.octet_length("text") <= TRAIN_BYTES // 2)
+        out += [(r["text"], value) for r in chosen.where(fits).orderBy("lot", "doc_id").select("text").collect()]
     return [t for t, _ in out], np.array([v for _, v in out], np.int64)
 
 

@@ -212,3 +212,14 @@ def test_mix_serves_documents_that_end_late(spark):
 
     d = spark.createDataFrame([(1, "w " * 100, "a"), (2, "v " * 30, "b")], "doc_id long, text string, source string")
     assert {r["doc_id"]: (r["copies"], r["taken"]) for r in mix_sources(d, Scratch(spark, "t")).collect()} == {1: (0, 0), 2: (3, 90)}
+
+
+def test_toxicity_trains_on_whole_texts(spark):
+    from pyspark.sql import functions as F
+
+    from llm.toxicity import training_rows
+
+    docs = spark.range(12).select(F.col("id").alias("doc_id"), F.concat(F.repeat(F.lit("calm words "), 2000), F.lit("the end")).alias("text"))
+    labels = docs.select("doc_id", (F.col("doc_id") % 2).cast("int").alias("toxic"))
+    texts, toxic = training_rows(docs, labels)
+    assert len(texts) > 2 and set(toxic) == {0, 1} and all(len(t) == 22_007 and t.endswith("the end") for t in texts)
