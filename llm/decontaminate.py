@@ -6,9 +6,10 @@ typed placeholders. Windows of 13 template words (an item of 5 to 12 words is
 one window) are hashed and equi-joined with the benchmark's windows. A match
 then has to be slot-consistent: the templates are equal word by word, and each
 value of the item at a placeholder meets one value of the text only, so that
-re-parameterised questions are caught and chance matches aren't. Windows that
-are placeholders for more than half are not used; items under five words are
-too short to tell.
+re-parameterised questions are caught and chance matches aren't. Templates that
+are placeholders for more than half, and items under five words, are not used so.
+All windows, those and whole short items included, also match literally: equal
+lowered words, values included, whatever the case of either side.
 
 A document is contaminated if one of its windows matches consistently.
 
@@ -52,20 +53,27 @@ def window_hashes(words: Column, n: int) -> Column:
     return F.when(F.size(words) >= n, runs).otherwise(F.array().cast("array<long>"))
 
 
+def literal(clean: Column) -> Column:
+    """Lowered words without the marks of names."""
+    return words_of(F.lower(F.replace(clean, F.lit(MARK), F.lit(""))))
+
+
 def slots(words: Column) -> Column:
     return F.filter(words, lambda w: w.isin(NUM, UNIT, NAME))
 
 
 def benchmark_windows(benchmark: DataFrame) -> DataFrame:
-    """(item_id, n, h, item_template, item_raw) of the usable windows of all items."""
-    items = benchmark.select("item_id", cleaned(F.coalesce("text", F.lit(""))).alias("clean")).select("item_id", words_of(F.col("clean")).alias("raw"), words_of(template(F.col("clean"))).alias("words"))
-    items = items.where((F.size("words") >= SHORTEST) & (F.size("raw") == F.size("words"))).withColumn("n", F.least(F.size("words"), F.lit(WINDOW)))
-    cut = items.select("item_id", "n", F.explode(F.transform(F.sequence(F.lit(1), F.size("words") - F.col("n") + 1), lambda i: F.struct(F.slice("words", i, F.col("n")).alias("t"), F.slice("raw", i, F.col("n")).alias("r")))).alias("x"))
-    cut = cut.where(F.size(slots(F.col("x.t"))) * 2 <= F.col("n"))
+    """(item_id, exact, n, h, item_place, item_template, item_raw) of all items: usable template windows, and all literal ones (exact)."""
+    items = benchmark.select("item_id", cleaned(F.coalesce("text", F.lit(""))).alias("clean")).select("item_id", words_of(F.col("clean")).alias("raw"), words_of(template(F.col("clean"))).alias("words"), literal(F.col("clean")).alias("low"))
+    able = items.where((F.size("words") >= SHORTEST) & (F.size("raw") == F.size("words")))
+    kinds = able.select("item_id", F.lit(False).alias("exact"), "words", "raw").unionByName(items.where(F.size("low") > 0).select("item_id", F.lit(True).alias("exact"), F.col("low").alias("words"), F.col("low").alias("raw")))
+    kinds = kinds.withColumn("n", F.least(F.size("words"), F.lit(WINDOW)))
+    cut = kinds.select("item_id", "exact", "n", F.explode(F.transform(F.sequence(F.lit(0), F.size("words") - F.col("n")), lambda i: F.struct(i.alias("i"), F.slice("words", i + 1, F.col("n")).alias("t"), F.slice("raw", i + 1, F.col("n")).alias("r")))).alias("x"))
+    cut = cut.where(F.col("exact") | (F.size(slots(F.col("x.t"))) * 2 <= F.col("n")))
     by_length = F.lit(None).cast("long")
-    for n in range(SHORTEST, WINDOW + 1):
+    for n in range(1, WINDOW + 1):
         by_length = F.when(F.col("n") == n, F.xxhash64(*[F.get(F.col("x.t"), j) for j in range(n)])).otherwise(by_length)
-    return cut.select("item_id", "n", by_length.alias("h"), F.col("x.t").alias("item_template"), F.col("x.r").alias("item_raw"))
+    return cut.select("item_id", "exact", "n", by_length.alias("h"), F.col("x.i").alias("item_place"), F.col("x.t").alias("item_template"), F.col("x.r").alias("item_raw"))
 
 
 def consistent(item_template: Column, item_raw: Column, text_raw: Column) -> Column:
@@ -77,25 +85,27 @@ def consistent(item_template: Column, item_raw: Column, text_raw: Column) -> Col
 def find_contaminated(docs: DataFrame, benchmark: DataFrame, scratch: Scratch) -> DataFrame:
     """(doc_id, text_hash, n_windows, items) of the contaminated texts; text_hash tells rows of one id apart."""
     windows = scratch.store(benchmark_windows(benchmark), "windows")
-    lengths = sorted(r["n"] for r in windows.select("n").distinct().collect())  # at most nine numbers
-    known = scratch.store(windows.select("n", "h").distinct(), "known")
+    lengths = sorted((r["exact"], r["n"]) for r in windows.select("exact", "n").distinct().collect())  # at most 22 pairs
+    known = scratch.store(windows.select("exact", "n", "h").distinct(), "known")
     keyed = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), cleaned(F.coalesce("text", F.lit(""))).alias("clean"))
-    seen = keyed.select("doc_id", "text_hash", words_of(template(F.col("clean"))).alias("words"))
+    seen = keyed.select("doc_id", "text_hash", words_of(template(F.col("clean"))).alias("words"), literal(F.col("clean")).alias("low"))
     hits = None
-    for n in lengths:
-        own = known.where(F.col("n") == n).select("h")
-        part = seen.select("doc_id", "text_hash", F.posexplode(window_hashes(F.col("words"), n)).alias("place", "h")).join(own, "h", "left_semi").select("doc_id", "text_hash", "place", "h", F.lit(n).alias("n"))
+    for exact, n in lengths:
+        own = known.where((F.col("n") == n) & (F.col("exact") == exact)).select("h")
+        part = seen.select("doc_id", "text_hash", F.posexplode(window_hashes(F.col("low" if exact else "words"), n)).alias("place", "h")).join(own, "h", "left_semi").select("doc_id", "text_hash", "place", "h", F.lit(n).alias("n"), F.lit(exact).alias("exact"))
         hits = part if hits is None else hits.unionByName(part)
     if hits is None:
         return docs.limit(0).select("doc_id", F.lit(0).cast("long").alias("text_hash"), F.lit(0).cast("long").alias("n_windows"), F.array().cast("array<long>").alias("items"))
     hits = scratch.store(hits, "hits")
-    per = hits.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("place", "h", "n")).alias("hits")).withColumnsRenamed({"doc_id": "d", "text_hash": "th"})
+    per = hits.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("place", "h", "n", "exact")).alias("hits")).withColumnsRenamed({"doc_id": "d", "text_hash": "th"})
     again = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), "text").join(per, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("text_hash") == F.col("th")))
     again = again.select("doc_id", "text_hash", "hits", cleaned(F.coalesce("text", F.lit(""))).alias("clean")).dropDuplicates(["doc_id", "text_hash"])
-    laid = again.select("doc_id", "text_hash", "hits", words_of(F.col("clean")).alias("raw"), words_of(template(F.col("clean"))).alias("words"))
-    laid = laid.select("doc_id", "text_hash", F.explode(F.transform("hits", lambda x: F.struct(x["h"].alias("h"), x["n"].alias("n"), F.slice("words", x["place"] + 1, x["n"]).alias("t"), F.slice("raw", x["place"] + 1, x["n"]).alias("r")))).alias("x"))
-    matched = laid.select("doc_id", "text_hash", "x.*").join(windows, ["h", "n"]).where((F.col("t") == F.col("item_template")) & consistent(F.col("item_template"), F.col("item_raw"), F.col("r")))
-    return matched.groupBy("doc_id", "text_hash").agg(F.count("*").alias("n_windows"), F.sort_array(F.collect_set(F.col("item_id").cast("long"))).alias("items"))
+    laid = again.select("doc_id", "text_hash", "hits", words_of(F.col("clean")).alias("raw"), words_of(template(F.col("clean"))).alias("words"), literal(F.col("clean")).alias("low"))
+    side = lambda x, kind: F.slice(F.when(x["exact"], F.col("low")).otherwise(F.col(kind)), x["place"] + 1, x["n"])
+    laid = laid.select("doc_id", "text_hash", F.explode(F.transform("hits", lambda x: F.struct(x["h"].alias("h"), x["n"].alias("n"), x["exact"].alias("exact"), x["place"].alias("place"), side(x, "words").alias("t"), side(x, "raw").alias("r")))).alias("x"))
+    matched = laid.select("doc_id", "text_hash", "x.*").join(windows, ["exact", "h", "n"]).where((F.col("t") == F.col("item_template")) & (F.col("exact") | consistent(F.col("item_template"), F.col("item_raw"), F.col("r"))))
+    # A window that matches in both ways counts once.
+    return matched.groupBy("doc_id", "text_hash").agg(F.count_distinct("item_id", "item_place", "place").alias("n_windows"), F.sort_array(F.collect_set(F.col("item_id").cast("long"))).alias("items"))
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, scratch: Scratch) -> DataFrame:

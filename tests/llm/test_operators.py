@@ -223,3 +223,14 @@ def test_toxicity_trains_on_whole_texts(spark):
     labels = docs.select("doc_id", (F.col("doc_id") % 2).cast("int").alias("toxic"))
     texts, toxic = training_rows(docs, labels)
     assert len(texts) > 2 and set(toxic) == {0, 1} and all(len(t) == 22_007 and t.endswith("the end") for t in texts)
+
+
+def test_decontaminate_literal_copies(spark):
+    """Arithmetic, short and renamed-case items are found word for word, and only so."""
+    from llm.decontaminate import decontaminate
+
+    items = [(1, "12 + 7 - 3 = 16 , 5 * 8 = 40"), (2, "define osmosis briefly"), (3, "the boy called Peter Smith met his friend Anna Jones in old Vienna on a cold day")]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    d = spark.createDataFrame([(1, "see 12 + 7 - 3 = 16 , 5 * 8 = 40 there"), (2, "see 12 + 7 - 3 = 16 , 5 * 9 = 45 there"), (3, "please define osmosis briefly now"), (4, items[2][1].lower()), (5, P)], "doc_id long, text string")
+    got = {r["doc_id"]: (r["contaminated"], r["items"]) for r in decontaminate(d, bench, Scratch(spark, "t")).collect()}
+    assert got == {1: (True, [1]), 2: (False, []), 3: (True, [2]), 4: (True, [3]), 5: (False, [])}
