@@ -65,7 +65,7 @@ STAGES = [
     ("token_id_output", store_tokens),
 ]
 
-#: SQL can express neither the network nor the tokenizer; tests hold the stages against brute force.
+#: SQL can express neither the network nor the tokenizer; tests cover the operators on small fixtures, not the chain.
 ORACLE_SQL = None
 
 
