@@ -65,9 +65,9 @@ def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op8_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .token_store import read_index, write_ids
 
-    path = Scratch(spark, "op8").path("ids.orc")
-    write_ids(table(spark, sf_dir, "documents"), path, _tokenizer("word_bpe_49k.json"), end_id=1)
-    return read_index(spark, path)
+    scratch = Scratch(spark, "op8")
+    write_ids(table(spark, sf_dir, "documents"), scratch.path("ids.orc"), _tokenizer("word_bpe_49k.json"), end_id=1)
+    return read_index(spark, scratch.path("ids.orc"), scratch)
 
 
 def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

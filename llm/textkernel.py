@@ -34,13 +34,19 @@ def stream(n: int, seed: int) -> np.ndarray:
     return mix(i * U(0x9E3779B97F4A7C15)) | U(1)
 
 
-_MULT = {0: stream(4096, 11)}
+#: Base of the rolling hash and its inverse modulo 2^64, and the bytes that are hashed in one block.
+BASE, BLOCK = 0x9E3779B97F4A7C15, 1 << 18
+_powers: list[np.ndarray] = []
 
 
-def multipliers(n: int) -> np.ndarray:
-    if len(_MULT[0]) < n:
-        _MULT[0] = stream(max(n, 2 * len(_MULT[0])), 11)
-    return _MULT[0]
+def powers() -> list[np.ndarray]:
+    """The powers of BASE and those of its inverse, for one block."""
+    if not _powers:
+        for x in (BASE, pow(BASE, -1, 2**64)):
+            p = np.full(BLOCK, U(x))
+            p[0] = 1
+            _powers.append(np.multiply.accumulate(p))
+    return _powers
 
 
 def is_space(b: np.ndarray) -> np.ndarray:
@@ -77,15 +83,31 @@ def word_spans(b: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 def word_hashes(b: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """One 64-bit hash for each word: a sum of bytes times position multipliers, then a finaliser."""
-    if not len(starts):
-        return np.zeros(0, U)
-    lengths = ends - starts
-    first = np.cumsum(lengths) - lengths
-    at = np.arange(int(lengths.sum()), dtype=np.int64)
-    place = at - np.repeat(first, lengths)
-    byte = b[np.repeat(starts, lengths) + place].astype(U) + U(1)
-    return mix(np.add.reduceat(byte * multipliers(int(lengths.max()))[place], first) + U(0x1F83D9ABFB41BD6B) * lengths.astype(U))
+    """One 64-bit hash for each word: its polynomial modulo 2^64, read off running sums of the bytes, then a finaliser.
+
+    Words are in ascending order and don't overlap; one longer than a block is folded block by block.
+    """
+    up, down = powers()
+    out = np.empty(len(starts), U)
+    total = np.zeros(BLOCK + 1, U)
+    at = 0
+    while at < len(starts):
+        lo = int(starts[at])
+        z = int(np.searchsorted(ends, lo + BLOCK, side="right"))
+        if z <= at:
+            h = U(0)
+            for k in range(lo, int(ends[at]), BLOCK):
+                piece = b[k : min(k + BLOCK, int(ends[at]))].astype(U) + U(1)
+                h = mix(np.array([h + (piece * up[: len(piece)]).sum(dtype=U)]))[0]
+            out[at] = h
+            at += 1
+            continue
+        hi = int(ends[z - 1])
+        np.cumsum((b[lo:hi].astype(U) + U(1)) * up[: hi - lo], out=total[1 : hi - lo + 1])
+        s, e = starts[at:z] - lo, ends[at:z] - lo
+        out[at:z] = (total[e] - total[s]) * down[np.minimum(s, BLOCK - 1)]
+        at = z
+    return mix(out + U(0x1F83D9ABFB41BD6B) * (ends - starts).astype(U))
 
 
 def gram_hashes(words: np.ndarray, n: int, seed: int) -> np.ndarray:
@@ -108,6 +130,12 @@ def valid_starts(first: np.ndarray, n: int) -> np.ndarray:
     return np.cumsum(mask[:-1]) > 0
 
 
+def distinct(x: np.ndarray) -> np.ndarray:
+    """The distinct numbers, ascending."""
+    x = np.sort(x)
+    return x[np.concatenate([[True], x[1:] != x[:-1]])] if len(x) else x
+
+
 def row_of(first: np.ndarray) -> np.ndarray:
     """The row of each item of a flat list."""
     return np.repeat(np.arange(len(first) - 1), np.diff(first))
