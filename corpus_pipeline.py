@@ -52,9 +52,9 @@ def store_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
     """Writes the token ids as ORC and returns the index read back from the files."""
     from llm import _tokenizer_assets
 
-    path = _fresh(spark, "tokens").path("ids.orc")
-    write_ids(docs, path, _tokenizer_assets.path("word_bpe_49k.json"), end_id=1)
-    return read_index(spark, path)
+    scratch = _fresh(spark, "tokens")
+    write_ids(docs, scratch.path("ids.orc"), _tokenizer_assets.path("word_bpe_49k.json"), end_id=1)
+    return read_index(spark, scratch.path("ids.orc"), scratch)
 
 
 STAGES = [
