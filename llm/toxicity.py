@@ -7,14 +7,17 @@ read through their characters. Two gated recurrent units read each window of 32
 both directions, attention pools their states, and a text's score is that of
 its highest window; windows overlap by half and cover the whole text.
 
-The network learns from a bounded sample of labelled rows (``MAX_ROWS``, by
-hash of the id, toxic rows first filled to half). Log-odds are crossfitted: a training row's
-inputs come from the other half of the rows. Scores of held-out parts of that
-sample set the scale (Platt).
-
-Rows: null and empty texts get the score of an empty window; null ids are scored too and
-count as not held out; labels with null id or label, or contradicting ones, teach nothing; without both classes every score is
-0.5 at most; an empty table gives no rows. Nothing but the text enters a score.
+The network learns from a bounded sample of labelled rows (``MAX_ROWS`` rows
+and ``TRAIN_BYTES`` bytes of whole texts, half of each for a class, by hash of the id).
+Log-odds are crossfitted: a training row's inputs come from the other folds. With few rows
+the learnt embeddings move slowly, as they would learn single rows by their rare words.
+The training rows' crossfitted scores set the scale (Platt); the network has seen those rows,
+so its accuracy is measured on the held-out part only.
+
+Rows: null and empty texts get the score of an empty window; a very long text is scored window by window in a
+slice of its own; null ids are scored too and count as not held out; repeated rows are scored alike, and teach once;
+labels with null id or label, or contradicting ones, teach nothing; if no row is toxic every score is 0.5, if all are
+it is 0.99; an empty table gives no rows; other columns are not read. Nothing but the text enters a score.
 """
 
 from __future__ import annotations
@@ -30,13 +33,15 @@ from . import textkernel as K
 from .common import ship
 
 #: Labelled rows that the network learns from at most, and bytes of their whole texts together; half of each for a class.
-MAX_ROWS, TRAIN_BYTES = 3000, 30_000_000
+MAX_ROWS, TRAIN_BYTES = 3000, 12_000_000
 WINDOW, STRIDE = 32, 16
 WORD_BITS, CHAR_BITS, WORD_DIM, CHAR_DIM, HIDDEN, NGRAM = 15, 15, 6, 6, 8, 4
 EPOCHS, BATCH, RATE, MIN_STEPS, POOL = 7, 128, 0.01, 100, 5
 LOG_ODDS_SCALE = 0.5
 #: Rows at which a log-odds counts by half; fewer shrink it towards 0.
 EVIDENCE = 4.0
+#: Rows by which the number of folds falls from 8 to 2, and rows counted at once.
+FOLD_ROWS, BLOCK_ROWS = 1200, 256
 
 
 def held_out(doc_id: Column) -> Column:
@@ -121,27 +126,31 @@ class Vocabulary:
 
 
 class LogOdds:
-    """Smoothed log-odds of words and of character grams, by rows that hold them."""
+    """Smoothed log-odds of words and of character grams, by rows that hold them; counted a block of rows at a time."""
 
     def __init__(self, vocab: Vocabulary, toxic: np.ndarray, use: np.ndarray):
-        self.word = self._table(vocab.word[vocab.ids], vocab.rows, toxic, use, WORD_BITS)
-        pairs = np.unique(vocab.rows.astype(np.int64) * len(vocab.word) + vocab.ids) if len(vocab.ids) else np.zeros(0, np.int64)
-        row, word = pairs // max(1, len(vocab.word)), pairs % max(1, len(vocab.word))
-        lo = np.searchsorted(vocab.gram_word, word)
-        n = vocab.n_grams[word].astype(np.int64)
-        at = np.repeat(lo, n) + np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
-        self.gram = self._table(vocab.gram[at], np.repeat(row, n), toxic, use, CHAR_BITS)
+        counts = {name: np.zeros((2, 1 << bits)) for name, bits in (("word", WORD_BITS), ("gram", CHAR_BITS))}
+        gram_at = np.searchsorted(vocab.gram_word, np.arange(len(vocab.word) + 1))
+        for lo in range(0, len(toxic), BLOCK_ROWS):
+            hi = min(lo + BLOCK_ROWS, len(toxic))
+            span = slice(vocab.first[lo], vocab.first[hi])
+            n = max(1, len(vocab.word))
+            pair = K.distinct(vocab.rows[span].astype(np.int64) * n + vocab.ids[span])
+            pair = pair[use[pair // n]]
+            row, word = pair // n, pair % n
+            size = gram_at[word + 1] - gram_at[word]
+            at = np.repeat(gram_at[word], size) + np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
+            for name, item, of in (("word", vocab.word[word], row), ("gram", vocab.gram[at], np.repeat(row, size))):
+                once = K.distinct(item * len(toxic) + of)
+                item, of = once // len(toxic), once % len(toxic)
+                for k in (0, 1):
+                    counts[name][k] += np.bincount(item[toxic[of] == k], minlength=counts[name].shape[1])
+        n_no, n_yes = int((~toxic & use).sum()) + 1, int((toxic & use).sum()) + 1
+        self.word, self.gram = (self._log_odds(*counts[name], n_no, n_yes) for name in ("word", "gram"))
 
     @staticmethod
-    def _table(item: np.ndarray, row: np.ndarray, toxic: np.ndarray, use: np.ndarray, bits: int) -> np.ndarray:
-        pair = np.unique(item * len(toxic) + row)
-        item, row = pair // len(toxic), pair % len(toxic)
-        keep = use[row]
-        item, row = item[keep], row[keep]
-        yes = np.bincount(item[toxic[row]], minlength=1 << bits)
-        no = np.bincount(item[~toxic[row]], minlength=1 << bits)
-        n_yes, n_no = int((toxic & use).sum()) + 1, int((~toxic & use).sum()) + 1
-        return (np.log((yes + 0.5) / n_yes) - np.log((no + 0.5) / n_no)).astype(np.float32) * ((yes + no) / (yes + no + EVIDENCE)).astype(np.float32)
+    def _log_odds(no: np.ndarray, yes: np.ndarray, n_no: int, n_yes: int) -> np.ndarray:
+        return ((np.log((yes + 0.5) / n_yes) - np.log((no + 0.5) / n_no)) * ((yes + no) / (yes + no + EVIDENCE))).astype(np.float32)
 
 
 def sigmoid(x: np.ndarray) -> np.ndarray:
@@ -159,7 +168,7 @@ class Network:
         for side in "fb":
             self.p |= {f"x{side}": g(d, 3 * HIDDEN, by=d**-0.5), f"h{side}": g(HIDDEN, 3 * HIDDEN, by=HIDDEN**-0.5), f"c{side}": np.zeros(3 * HIDDEN, np.float32)}
         self.moment = {k: (np.zeros_like(v), np.zeros_like(v)) for k, v in self.p.items()}
-        self.steps, self.scale, self.shift, self.log_odds = 0, 1.0, 0.0, None
+        self.steps, self.scale, self.shift, self.log_odds, self.table_rate = 0, 1.0, 0.0, None, RATE
 
     def inputs(self, vocab: Vocabulary, log_odds: LogOdds) -> np.ndarray:
         """Input vector of each distinct word, and zeros for no word."""
@@ -245,22 +254,22 @@ class Network:
         rows, back = np.unique(vocab.word[used], return_inverse=True)
         g = np.zeros((len(rows), WORD_DIM), np.float32)
         np.add.at(g, back, dx[used, :WORD_DIM])
-        self._adam("word", rows, g)
+        self._adam("word", rows, g, self.table_rate)
         lo = np.searchsorted(vocab.gram_word, used)
         n = vocab.n_grams[used].astype(np.int64)
         at = np.repeat(lo, n) + np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
         rows, back = np.unique(vocab.gram[at], return_inverse=True)
         g = np.zeros((len(rows), CHAR_DIM), np.float32)
         np.add.at(g, back, np.repeat(dx[used, WORD_DIM : WORD_DIM + CHAR_DIM] / np.maximum(1, vocab.n_grams[used, None]), n, axis=0))
-        self._adam("char", rows, g)
+        self._adam("char", rows, g, self.table_rate)
         return float(-np.mean(truth * np.log(prob + 1e-7) + (1 - truth) * np.log(1 - prob + 1e-7)))
 
-    def _adam(self, name: str, at, g: np.ndarray) -> None:
+    def _adam(self, name: str, at, g: np.ndarray, rate: float = RATE) -> None:
         one, two = self.moment[name]
         one[at] = 0.9 * one[at] + 0.1 * g
         two[at] = 0.999 * two[at] + 0.001 * g * g
         step = (one[at] / (1 - 0.9**self.steps)) / (np.sqrt(two[at] / (1 - 0.999**self.steps)) + 1e-8)
-        self.p[name][at] -= (RATE * step).astype(np.float32)
+        self.p[name][at] -= (rate * step).astype(np.float32)
 
     def top_windows(self, vocab: Vocabulary, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Highest logit of each row, and the window that has it."""
@@ -285,19 +294,22 @@ def train(texts: list[str], toxic: np.ndarray, seed: int = 5) -> Network:
     if not toxic.any() or toxic.all():
         net.scale, net.shift = 0.0, 0.0 if not toxic.any() else 5.0
         return net
-    half = rng.permutation(len(toxic)) % 2 == 0
-    crossed = [LogOdds(vocab, toxic, use) for use in (half, ~half)]
-    other = half.astype(int)  # rows of one half read the other half's statistics
+    net.table_rate = RATE * min(1.0, 2 * len(toxic) / MAX_ROWS) ** 4  # few rows would be learnt by heart through their rare words
+    folds = int(np.clip(FOLD_ROWS // len(toxic), 2, 8))
+    fold = rng.permutation(len(toxic)) % folds
+    crossed = [LogOdds(vocab, toxic, fold != k) for k in range(folds)]  # rows of a fold read the statistics of the others
     # Each row brings its windows of highest log-odds and one at random; in each epoch its highest window then speaks for it.
     start, length, row = vocab.windows()
     priors = [np.append(np.maximum(c.word[vocab.word], _largest_gram(vocab, c)), -9.0).astype(np.float32) for c in crossed]
     ids = vocab.gather(start, length)
-    peak = np.where(other[row] == 1, priors[1][ids].max(axis=1), priors[0][ids].max(axis=1))
+    peak = np.empty(len(row), np.float32)
+    for k in range(folds):
+        peak[fold[row] == k] = priors[k][ids[fold[row] == k]].max(axis=1)
     rank = np.lexsort((rng.random(len(row)), -peak, row))
     place = np.arange(len(row)) - np.searchsorted(row[rank], row[rank])
     pool = np.union1d(rank[place < POOL - 1], rng.permutation(len(row))[: len(toxic)])
     ids, row = ids[pool], row[pool]
-    sides = [np.flatnonzero(other[row] == k) for k in (0, 1)]
+    sides = [np.flatnonzero(fold[row] == k) for k in range(folds)]
     epochs = max(EPOCHS, -(-MIN_STEPS * BATCH // len(toxic)))
     for _ in range(epochs):
         for k, at in enumerate(sides):
@@ -312,7 +324,7 @@ def train(texts: list[str], toxic: np.ndarray, seed: int = 5) -> Network:
                 part = batch[j : j + BATCH]
                 words, local = np.unique(ids[part], return_inverse=True)
                 net.learn(vocab, words, crossed[k], local.reshape(len(part), WINDOW), toxic[row[part]].astype(np.float32))
-    # Scale: row-level logits with the other half's statistics, classes weighted evenly.
+    # Scale: row-level logits with the other folds' statistics; the classes weigh a quarter and three quarters.
     logit = np.full(len(toxic), -np.inf)
     for k, at in enumerate(sides):
         np.maximum.at(logit, row[at], net.forward(net.inputs(vocab, crossed[k]), ids[at])[0])
@@ -333,19 +345,32 @@ def _largest_gram(vocab: Vocabulary, odds: LogOdds) -> np.ndarray:
     return out
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> tuple[list[str], np.ndarray]:
-    """A bounded sample of labelled rows outside the held-out part, in a fixed order; texts are whole, and fewer where they are long."""
+def training_ids(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> DataFrame:
+    """(doc_id, text_hash, toxic, lot) of the training rows: by class the first by hash of the id, as far as their texts fit. No text is moved."""
     truth = labels.where("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.min("toxic").alias("toxic"), F.max("toxic").alias("top")).where("toxic = top").drop("top")
-    rows = docs.select("doc_id", "text").where(F.col("doc_id").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
-    rows = rows.join(truth, "doc_id").withColumn("lot", F.xxhash64(F.lit(3), "doc_id"))
-    out = []
+    rows = docs.where(F.col("doc_id").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id"))).groupBy("doc_id", F.xxhash64("text").alias("text_hash")).agg(F.max(F.octet_length("text")).alias("n_bytes"))
+    rows = rows.join(truth, "doc_id").withColumn("lot", F.xxhash64(F.lit(3), "doc_id", "text_hash"))
+    before = Window.orderBy("lot", "doc_id", "text_hash").rowsBetween(Window.unboundedPreceding, -1)  # over the sample only
+    out = None
     for value in (1, 0):
-        chosen = rows.where(F.col("toxic") == value).orderBy("lot", "doc_id").limit(max_rows // 2)
-        before = Window.orderBy("lot", "doc_id").rowsBetween(Window.unboundedPreceding, -1)  # over the sample only
-        chosen = chosen.withColumn("others", F.coalesce(F.sum(F.octet_length("text")).over(before), F.lit(0)))
-        fits = (F.col("others") == 0) | (F.col("others") + F.octet_length("text") <= TRAIN_BYTES // 2)
-        out += [(r["text"], value) for r in chosen.where(fits).orderBy("lot", "doc_id").select("text").collect()]
-    return [t for t, _ in out], np.array([v for _, v in out], np.int64)
+        chosen = rows.where(F.col("toxic") == value).orderBy("lot", "doc_id", "text_hash").limit(max_rows // 2)
+        chosen = chosen.withColumn("others", F.coalesce(F.sum("n_bytes").over(before), F.lit(0)))
+        fits = (F.col("others") == 0) | (F.col("others") + F.col("n_bytes") <= TRAIN_BYTES // 2)
+        chosen = chosen.where(fits).select("doc_id", "text_hash", "toxic", "lot")
+        out = chosen if out is None else out.unionByName(chosen)
+    return out
+
+
+def training_rows(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> tuple[list[str], np.ndarray]:
+    """A bounded sample of labelled rows outside the held-out part, in a fixed order; texts are whole, and fewer where they are long."""
+    spark = docs.sparkSession
+    ids = training_ids(docs, labels, max_rows).collect()  # max_rows small rows at most
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    chosen = spark.createDataFrame([tuple(r) for r in ids], f"c_id {kind}, c_hash long, toxic int, lot long")
+    met = docs.select("doc_id", "text").join(F.broadcast(chosen), (F.col("doc_id") == F.col("c_id")) & (F.xxhash64("text") == F.col("c_hash")))
+    found = met.groupBy("c_id", "c_hash", "toxic", "lot").agg(F.first("text").alias("text")).collect()
+    found.sort(key=lambda r: (-r["toxic"], r["lot"], r["c_hash"]))
+    return [r["text"] for r in found], np.array([r["toxic"] for r in found], np.int64)
 
 
 def score_documents(docs: DataFrame, net: Network, threshold: float = 0.7) -> DataFrame:
