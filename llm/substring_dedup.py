@@ -14,9 +14,9 @@ distance to their source coordinates stays constant are the verified spans,
 and every word of a span goes.
 
 Rows: null texts have no words; a null id is returned with nothing removed and
-is no source; rows that repeat an id count as one document as regards order
-(none of them removes words of the others); empty tables give no rows; texts
-below 13 words keep all words.
+is no source; rows that repeat an id are each judged by their own text, and none of them removes words of
+the others; empty tables give no rows; texts below 13 words keep all words; a very long text is a slice of
+its own; ids have to be numbers of 64 bits; other columns are not read.
 """
 
 from __future__ import annotations
@@ -52,8 +52,12 @@ def _words(part: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray, np
     return b, s, e, first, K.word_hashes(b, s, e)
 
 
+def keyed(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("key"))
+
+
 def anchors_of(docs: DataFrame) -> DataFrame:
-    """(doc_id, h1, h2, anchors) of each row."""
+    """(doc_id, key, h1, h2, anchors) of each row; key, a hash of the text, tells rows of one id apart."""
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -67,13 +71,13 @@ def anchors_of(docs: DataFrame) -> DataFrame:
                 new = np.ones(len(row), bool)
                 new[1:] = (row[1:] != row[:-1]) | (anchors[1:] != anchors[:-1])
                 offsets = np.searchsorted(row[new], np.arange(part.num_rows + 1)).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(h1), pa.array(h2), pa.ListArray.from_arrays(pa.array(offsets), pa.array(anchors[new]))], names=["doc_id", "h1", "h2", "anchors"])
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(h1), pa.array(h2), pa.ListArray.from_arrays(pa.array(offsets), pa.array(anchors[new]))], names=["doc_id", "key", "h1", "h2", "anchors"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null").mapInArrow(run, "doc_id long, h1 long, h2 long, anchors array<long>")
+    return keyed(docs).where("doc_id is not null").mapInArrow(run, "doc_id long, key long, h1 long, h2 long, anchors array<long>")
 
 
 def shared_edges(docs: DataFrame, candidates: DataFrame) -> DataFrame:
-    """(src, dst, doc, pos) of the windows whose anchor is among the candidates (doc_id, anchors) of their document."""
+    """(src, dst, doc, key, pos) of the windows whose anchor is among the candidates (doc_id, key, anchors) of their row."""
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -91,11 +95,16 @@ def shared_edges(docs: DataFrame, candidates: DataFrame) -> DataFrame:
                         ok[a:z] &= np.isin(anchors[a:z], flat[off[r] : off[r + 1]])
                 nodes = K.gram_hashes(words, WINDOW - 1, 92).view(np.int64)
                 at = np.flatnonzero(ok)
-                doc = part.column(0).to_numpy(zero_copy_only=False)[row[at]]
-                yield pa.RecordBatch.from_arrays([pa.array(nodes[at]), pa.array(nodes[at + 1]), pa.array(doc), pa.array((at - first[row[at]]).astype(np.int32))], names=["src", "dst", "doc", "pos"])
+                doc, key = (part.column(i).to_numpy(zero_copy_only=False)[row[at]] for i in (0, 3))
+                yield pa.RecordBatch.from_arrays([pa.array(nodes[at]), pa.array(nodes[at + 1]), pa.array(doc), pa.array(key), pa.array((at - first[row[at]]).astype(np.int32))], names=["src", "dst", "doc", "key", "pos"])
+
+    joined = keyed(docs).dropDuplicates(["doc_id", "key"]) if _repeats(docs) else keyed(docs)
+    return joined.join(candidates, ["doc_id", "key"]).select("doc_id", "text", "anchors", "key").mapInArrow(run, "src long, dst long, doc long, key long, pos int")
+
 
-    joined = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(candidates, "doc_id")
-    return joined.select("doc_id", "text", "anchors").mapInArrow(run, "src long, dst long, doc long, pos int")
+def _repeats(docs: DataFrame) -> bool:
+    """Whether an id repeats; a count of ids only."""
+    return not docs.groupBy("doc_id").count().where("count > 1").isEmpty()
 
 
 def compact(repeated: DataFrame) -> DataFrame:
@@ -109,27 +118,27 @@ def compact(repeated: DataFrame) -> DataFrame:
 
 
 def repeated_spans(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
-    """Spans (doc_id, start, n_windows, source, source_start, path) of windows that an earlier document has, and exact copies (doc_id)."""
+    """Spans (doc_id, key, start, n_windows, source, source_start, path) of windows that an earlier document has, and exact copies (doc_id, key)."""
     entries = scratch.store(anchors_of(docs), "entries")
     first = scratch.store(entries.groupBy("h1", "h2").agg(F.min("doc_id").alias("doc_id"), F.max("doc_id").alias("last")), "first")
-    copies = entries.select("doc_id", "h1", "h2").join(first.where("doc_id < last").select("h1", "h2", F.col("doc_id").alias("own")), ["h1", "h2"]).where("doc_id > own").select("doc_id").distinct()
+    copies = entries.select("doc_id", "key", "h1", "h2").join(first.where("doc_id < last").select("h1", "h2", F.col("doc_id").alias("own")), ["h1", "h2"]).where("doc_id > own").select("doc_id", "key").distinct()
     copies = scratch.store(copies, "copies")
-    flat = entries.select(F.explode("anchors").alias("anchor"), "doc_id", "h1")
+    flat = entries.select(F.explode("anchors").alias("anchor"), "doc_id", "key", "h1")
     spread = scratch.store(flat.groupBy("anchor").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi")).where("lo < hi").select("anchor"), "anchors")
-    mine = flat.join(spread, "anchor").groupBy("doc_id").agg(F.collect_set("anchor").alias("anchors"))
-    candidates = scratch.store(mine.join(copies, "doc_id", "left_anti"), "candidates")
+    mine = flat.join(spread, "anchor").groupBy("doc_id", "key").agg(F.collect_set("anchor").alias("anchors"))
+    candidates = scratch.store(mine.join(copies, ["doc_id", "key"], "left_anti"), "candidates")
     scratch.drop("entries", "anchors", "first")
     edges = scratch.store(shared_edges(docs, candidates), "edges")
     scratch.drop("candidates")
     repeated = edges.groupBy("src", "dst").agg(F.min(F.struct("doc", "pos")).alias("at"), F.max("doc").alias("last")).where("at.doc < last").select("src", "dst", F.col("at.doc").alias("source"), F.col("at.pos").alias("place"))
     paths = scratch.store(compact(scratch.store(repeated, "repeated")), "paths")
     scratch.drop("repeated")
-    laid = edges.join(paths, ["src", "dst"]).where("doc > source").select("doc", "pos", "source", "place", "path")
-    order = Window.partitionBy("doc").orderBy("pos")
+    laid = edges.join(paths, ["src", "dst"]).where("doc > source").select("doc", "key", "pos", "source", "place", "path")
+    order = Window.partitionBy("doc", "key").orderBy("pos")
     breaks = F.coalesce((F.lag("pos").over(order) != F.col("pos") - 1) | (F.lag("place").over(order) != F.col("place") - 1) | (F.lag("source").over(order) != F.col("source")) | (F.lag("path").over(order) != F.col("path")), F.lit(True))
     runs = laid.withColumn("run", F.sum(breaks.cast("int")).over(order))
-    spans = runs.groupBy("doc", "run").agg(F.min("pos").alias("start"), F.count("*").cast("int").alias("n_windows"), F.first("source").alias("source"), F.min("place").alias("source_start"), F.first("path").alias("path"))
-    spans = scratch.store(spans.select(F.col("doc").alias("doc_id"), "start", "n_windows", "source", "source_start", "path"), "spans")
+    spans = runs.groupBy("doc", "key", "run").agg(F.min("pos").alias("start"), F.count("*").cast("int").alias("n_windows"), F.first("source").alias("source"), F.min("place").alias("source_start"), F.first("path").alias("path"))
+    spans = scratch.store(spans.select(F.col("doc").alias("doc_id"), "key", "start", "n_windows", "source", "source_start", "path"), "spans")
     scratch.drop("edges", "paths")
     return spans, copies
 
@@ -175,10 +184,10 @@ def remove_repeats(docs: DataFrame, scratch: Scratch, with_text: bool = False) -
                     cols.append(pa.array([x.decode("utf-8") for x in texts], pa.string()))
                 yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "n_words", "n_removed", "kept_sha256", "n_spans", "kept"][: len(cols)])
 
-    cut = spans.groupBy("doc_id").agg(F.collect_list(F.struct("start", "n_windows")).alias("cut"))
-    whole = copies.select("doc_id", F.lit(True).alias("whole"))
-    plan = cut.join(whole, "doc_id", "full")
-    joined = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(scratch.store(plan, "plan"), "doc_id", "left")
+    cut = spans.groupBy("doc_id", "key").agg(F.collect_list(F.struct("start", "n_windows")).alias("cut"))
+    whole = copies.select("doc_id", "key", F.lit(True).alias("whole"))
+    plan = cut.join(whole, ["doc_id", "key"], "full")
+    joined = keyed(docs).join(scratch.store(plan, "plan"), ["doc_id", "key"], "left")
     none = F.array().cast("array<struct<start:int,n_windows:int>>")
     ready = joined.select("doc_id", "text", F.coalesce("cut", none).alias("cut"), F.coalesce("whole", F.lit(False)).alias("whole"))
     return ready.mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string, n_spans long" + ", kept string" * with_text)
