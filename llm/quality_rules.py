@@ -1,20 +1,18 @@
 """Quality rules with risk-controlled thresholds [DataFrame functions only].
 
-Base counts come from whole texts. On top, each stratum (language) gets one
-cutoff for each signal, chosen on labelled rows: candidates are tried from the
-most lenient to the strictest, and one is certified while the exact binomial
-tail P(Bin(n, alpha) <= false rejections) stays within delta divided by the
-number of chains (strata times signals; a fixed-sequence test within a
-chain needs no further correction, across chains the correction is
-Bonferroni's). Among certified cutoffs the one that rejects most bad rows wins,
-the most lenient of equals. A stratum with too few labels gets no cutoff and so keeps its rows.
-
-With probability 1 - delta, every stratum's false rejection rate is at most
-alpha for each signal.
+Base counts come from whole texts. On top, each stratum (language) gets one rule: a row is rejected if any of the rule's signals
+exceeds its cutoff. Rules stand in chains from the most lenient to the strictest, fixed beforehand. On the labelled rows a
+rule is certified while the exact binomial tail P(Bin(n, alpha) <= false rejections) stays within delta divided by the
+number of chains in all strata (a fixed-sequence test within a chain needs no further correction, across chains the
+correction is Bonferroni's). Among certified rules the one that rejects most bad rows, less ten for each good one, is chosen,
+the most lenient of equals. A stratum with too few labels gets no rule and so keeps its rows.
+
+With probability 1 - delta, the chosen rule of every stratum rejects at most a share alpha of the good rows that pass the base rules.
 
 Rows: null texts have all counts 0 and fail the base rules; a null stratum is
 a stratum; labels with a null id or quality are left out, labels that repeat an id count
-once if they agree and not at all if they contradict each other; empty tables give no rows.
+once if they agree and not at all if they contradict each other; repeated rows are judged alike; very long texts
+are read whole; other columns are not read; empty tables give no rows.
 """
 
 from __future__ import annotations
@@ -30,12 +28,17 @@ SYMBOLS = r"[#*$%&|<>]"
 NGRAM = 5
 #: Candidate cutoffs of each signal, from lenient to strict: fixed beforehand, so they carry no information from the labels.
 SIGNALS = {
-    "symbol_share": (2.0, 1.5, 1.0, 0.8, 0.6, 0.5, 0.4, 0.3, 0.2, 0.15, 0.1, 0.05, 0.02),
-    "dup_line_share": (0.9, 0.8, 0.7, 0.6, 0.5, 0.4, 0.3, 0.2, 0.15, 0.1, 0.05),
-    "repeat_share": (0.19, 0.17, 0.15, 0.13, 0.11, 0.1, 0.09, 0.08, 0.07, 0.06, 0.05, 0.04, 0.03, 0.02),
-    "mean_chars": (30.0, 25.0, 20.0, 16.0, 14.0, 13.0, 12.0, 11.0, 10.0, 9.0, 8.0),
+    "symbol_share": (2.0, 1.5, 1.0, 0.8, 0.6, 0.5, 0.4, 0.3, 0.2, 0.15, 0.1, 0.05),
+    "dup_line_share": (0.95, 0.9, 0.85, 0.8, 0.7, 0.6, 0.5, 0.4, 0.3, 0.2, 0.1, 0.05),
+    "repeat_share": (0.19, 0.18, 0.17, 0.16, 0.15, 0.13, 0.11, 0.1, 0.08, 0.06, 0.04, 0.02),
+    "mean_chars": (30.0, 25.0, 20.0, 18.0, 16.0, 15.0, 14.0, 13.0, 12.0, 11.0, 10.0, 9.0),
 }
-ALPHA, DELTA = 0.005, 0.05
+STEPS = 12
+#: Chains of rules: the k-th rule of a chain applies the k-th cutoff of each of its signals.
+CHAINS = (("symbol_share",), ("symbol_share", "dup_line_share"), ("symbol_share", "dup_line_share", "repeat_share"), tuple(SIGNALS))
+ALPHA, DELTA = 0.03, 0.05
+#: True rejections that make up for a false one when a certified rule is chosen.
+FALSE_COST = 10
 
 
 def repeat_words(words: Column) -> Column:
@@ -109,34 +112,38 @@ def binomial_tail(n: Column, k: Column, p: float) -> Column:
 
 
 def certified_cutoffs(counts: DataFrame, labels: DataFrame, alpha: float = ALPHA, delta: float = DELTA) -> DataFrame:
-    """(stratum, signal, cutoff) of the chosen cutoffs; a row is rejected if the signal exceeds the cutoff.
-
-    The result has at most strata times signals rows."""
+    """(stratum, n_good, false_rejects, true_rejects, cut_<signal>...) of the chosen rule of each stratum that has one; a row is rejected
+    if any signal exceeds its cutoff (null: the signal isn't used). One row for a stratum at most."""
     truth = labels.where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min("quality").alias("good"), F.max("quality").alias("top")).where("good = top")
     rows = counts.where(~F.col("base_failed")).join(truth, "doc_id")
-    # One aggregation over every labelled row: for each stratum, a count of good and bad rows over each candidate cutoff.
-    good = F.col("good") == 1
+    # One aggregation over every labelled row: for each stratum, a count of good and bad rows that each rule rejects.
+    good, value = F.col("good") == 1, signals()
     aggs = [F.count_if(good).alias("goods")]
-    for name, value in signals().items():
-        for k, cutoff in enumerate(SIGNALS[name]):
-            aggs += [F.count_if(good & (value > cutoff)).alias(f"g_{name}_{k}"), F.count_if(~good & (value > cutoff)).alias(f"b_{name}_{k}")]
+    tried = []
+    for c, chain in enumerate(CHAINS):
+        for k in range(STEPS):
+            rejects = F.lit(False)
+            for name in chain:
+                rejects = rejects | (value[name] > SIGNALS[name][k])
+            aggs += [F.count_if(good & rejects).alias(f"g_{c}_{k}"), F.count_if(~good & rejects).alias(f"b_{c}_{k}")]
+            cuts = [F.lit(SIGNALS[name][k] if name in chain else None).cast("double").alias(f"cut_{name}") for name in SIGNALS]
+            tried.append(F.struct(F.lit(c).alias("chain"), F.lit(k).alias("k"), F.col(f"g_{c}_{k}").alias("false_rejects"), F.col(f"b_{c}_{k}").alias("true_rejects"), *cuts))
     wide = rows.groupBy("stratum").agg(*aggs)
-    tried = F.array(*[F.struct(F.lit(name).alias("signal"), F.lit(k).alias("k"), F.lit(c).alias("cutoff"), F.col(f"g_{name}_{k}").alias("false_rejects"), F.col(f"b_{name}_{k}").alias("true_rejects")) for name, cs in SIGNALS.items() for k, c in enumerate(cs)])
-    long = wide.withColumn("strata", F.count("*").over(Window.partitionBy(F.lit(1)))).select("stratum", "goods", "strata", F.explode(tried).alias("t")).select("stratum", "goods", "strata", "t.*")
-    level = F.lit(delta) / (F.col("strata") * len(SIGNALS))
-    tested = long.withColumn("fails", (binomial_tail(F.col("goods"), F.col("false_rejects"), alpha) > level).cast("int"))
-    # Fixed sequence: certified are the candidates before the first that fails.
-    tested = tested.groupBy("stratum", "signal").agg(F.min(F.when(F.col("fails") == 1, F.col("k"))).alias("stop"), F.collect_list(F.struct("k", "cutoff", "true_rejects")).alias("all"))
-    passed = F.filter("all", lambda x: (x["k"] < F.coalesce(F.col("stop"), F.lit(1_000_000))) & (x["true_rejects"] > 0))
-    best = F.array_max(F.transform(passed, lambda x: F.struct(x["true_rejects"].alias("r"), (-x["k"]).alias("k"), x["cutoff"].alias("cutoff"))))
-    return tested.select("stratum", "signal", best["cutoff"].alias("cutoff")).where("cutoff is not null")
+    long = wide.withColumn("strata", F.count("*").over(Window.partitionBy(F.lit(1)))).select("stratum", "goods", "strata", F.explode(F.array(*tried)).alias("t"))
+    level = F.lit(delta) / (F.col("strata") * len(CHAINS))
+    tested = long.withColumn("fails", (binomial_tail(F.col("goods"), F.col("t.false_rejects"), alpha) > level).cast("int"))
+    # Fixed sequence: certified are the rules of a chain before the first that fails.
+    tested = tested.withColumn("stop", F.min(F.when(F.col("fails") == 1, F.col("t.k"))).over(Window.partitionBy("stratum", "t.chain")))
+    certified = tested.where(F.col("t.k") < F.coalesce("stop", F.lit(STEPS))).withColumn("gain", F.col("t.true_rejects") - FALSE_COST * F.col("t.false_rejects")).where("gain > 0")
+    best = F.max_by("t", F.struct("gain", -F.col("t.k"), -F.col("t.chain"))).alias("t")
+    chosen = certified.groupBy("stratum").agg(F.first("goods").alias("n_good"), best)
+    return chosen.select("stratum", "n_good", "t.false_rejects", "t.true_rejects", *[F.col(f"t.cut_{name}").alias(f"cut_{name}") for name in SIGNALS])
 
 
 def apply_quality(docs: DataFrame, labels: DataFrame, scratch: Scratch, stratum: str = "lang", alpha: float = ALPHA, delta: float = DELTA) -> DataFrame:
     """Base counts with base_failed and kept for every document."""
     counts = scratch.store(base_counts(docs, stratum), "counts")
-    cutoffs = certified_cutoffs(counts, labels, alpha, delta).groupBy("stratum").pivot("signal", list(SIGNALS)).agg(F.first("cutoff"))
-    cutoffs = scratch.store(cutoffs, "cutoffs").withColumnRenamed("stratum", "s").withColumnsRenamed({x: f"cut_{x}" for x in SIGNALS})
+    cutoffs = scratch.store(certified_cutoffs(counts, labels, alpha, delta), "cutoffs").withColumnRenamed("stratum", "s")
     rejected = F.lit(False)
     for name, value in signals().items():
         rejected = rejected | F.coalesce(value > F.col(f"cut_{name}"), F.lit(False))
