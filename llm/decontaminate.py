@@ -16,7 +16,8 @@ A document is contaminated if one of its windows matches consistently.
 The benchmark's windows are broadcast only where Catalyst finds the stored
 table under its size bound; beyond it both sides are shuffled by hash. Rows:
 null and empty texts match nothing; every row is judged by its own text, null and
-repeated ids too; an empty benchmark leaves all documents clean; an empty table gives no rows.
+repeated ids too; an empty benchmark leaves all documents clean; an empty table gives no rows; very long
+texts are read whole; other columns are kept, whatever their names.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, words_of
+from .common import Scratch, free_names, words_of
 
 WINDOW, SHORTEST = 13, 5
 #: Placeholders, from the private use area.
@@ -109,14 +110,17 @@ def find_contaminated(docs: DataFrame, benchmark: DataFrame, scratch: Scratch) -
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, scratch: Scratch) -> DataFrame:
-    """All columns of docs with contaminated, n_windows and items."""
-    found = scratch.store(find_contaminated(docs, benchmark, scratch), "found").withColumnsRenamed({"doc_id": "d__", "text_hash": "h__", "n_windows": "n__", "items": "i__"})
-    joined = docs.withColumn("k__", F.xxhash64("text")).join(found, F.col("doc_id").eqNullSafe(F.col("d__")) & (F.col("k__") == F.col("h__")), "left")
-    return joined.select(*docs.columns, F.col("h__").isNotNull().alias("contaminated"), F.coalesce("n__", F.lit(0)).alias("n_windows"), F.coalesce("i__", F.array().cast("array<long>")).alias("items"))
+    """All columns of docs with contaminated, n_windows and items, which replace columns of these names."""
+    d, h, n, i, k = free_names(docs, "found_id", "found_hash", "found_windows", "found_items", "own_hash")
+    found = scratch.store(find_contaminated(docs, benchmark, scratch), "found").toDF(d, h, n, i)
+    joined = docs.withColumn(k, F.xxhash64("text")).join(found, F.col("doc_id").eqNullSafe(F.col(d)) & (F.col(k) == F.col(h)), "left")
+    own = [F.col(f"`{c}`") for c in docs.columns if c.lower() not in ("contaminated", "n_windows", "items")]
+    return joined.select(*own, F.col(h).isNotNull().alias("contaminated"), F.coalesce(n, F.lit(0)).alias("n_windows"), F.coalesce(i, F.array().cast("array<long>")).alias("items"))
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, scratch: Scratch) -> DataFrame:
     """The rows of docs, with all columns, whose text matches no benchmark item."""
-    found = scratch.store(find_contaminated(docs, benchmark, scratch).select(F.col("doc_id").alias("d__"), F.col("text_hash").alias("h__")), "found")
-    keyed = docs.withColumn("k__", F.xxhash64("text"))
-    return keyed.join(found, F.col("doc_id").eqNullSafe(F.col("d__")) & (F.col("k__") == F.col("h__")), "left_anti").select(*docs.columns)
+    d, h, k = free_names(docs, "found_id", "found_hash", "own_hash")
+    found = scratch.store(find_contaminated(docs, benchmark, scratch).select(F.col("doc_id").alias(d), F.col("text_hash").alias(h)), "found")
+    keyed = docs.withColumn(k, F.xxhash64("text"))
+    return keyed.join(found, F.col("doc_id").eqNullSafe(F.col(d)) & (F.col(k) == F.col(h)), "left_anti").drop(k)
