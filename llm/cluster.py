@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, ship
+from .common import Scratch, ship, small_batches
 
 
 def jaccard(a: np.ndarray, b: np.ndarray) -> float:
@@ -124,7 +124,8 @@ def rest_by_difference(stars: DataFrame, sets: DataFrame, scratch: Scratch, thre
     test of the pair uses its own number.
     """
     allowed = (1 - threshold) / (1 + threshold)
-    told = scratch.store(differences(stars.join(stars.where("open").select("rep").distinct(), "rep"), sets), "differences")
+    with small_batches(stars.sparkSession):
+        told = scratch.store(differences(stars.join(stars.where("open").select("rep").distinct(), "rep"), sets), "differences")
     each = told.select("rep", "id", F.explode("apart").alias("e"))
     twice = each.groupBy("rep", "e").agg(F.count("*").alias("met")).where("met > 1")
     lists = each.join(twice, ["rep", "e"]).groupBy("rep", "id").agg(F.sort_array(F.collect_list(F.struct("met", "e"))).alias("ordered"))
@@ -181,7 +182,8 @@ def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float, sim
     ids = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
     sets = scratch.store(make_sets(scratch.store(ids, "ids")), "sets")
     scratch.free()
-    scored = scratch.store(verify(pairs, sets, similarities), "scored")
+    with small_batches(pairs.sparkSession):
+        scored = scratch.store(verify(pairs, sets, similarities), "scored")
     links = scored.where(F.col("similarity") >= threshold).select("a", "b")
     found = scratch.store(components(links, scratch, "first"), "found")
     # What the stars leave open.
@@ -205,7 +207,8 @@ def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float, sim
     if sketches is not None:  # strangers to their representatives have no set yet
         lacking = rest.select(F.col("a").alias("id")).unionByName(rest.select(F.col("b").alias("id"))).distinct().join(sets.select("id"), "id", "left_anti")
         sets = sets.unionByName(scratch.store(make_sets(scratch.store(lacking, "lacking")), "more_sets"))
-    more = scratch.store(verify(rest, sets, similarities).where(F.col("similarity") >= threshold).select("a", "b"), "more")
+    with small_batches(rest.sparkSession):
+        more = scratch.store(verify(rest, sets, similarities).where(F.col("similarity") >= threshold).select("a", "b"), "more")
     if more.isEmpty():
         return found
     return scratch.store(components(found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(more), scratch, "second"), "final")

@@ -16,7 +16,9 @@ no shingle repeats both signatures are the same.
 Texts with the same word sequence are one entry from the start. Rows: texts
 without words and null texts are grouped with each other only; a null id
 gets its own row with a null class and takes no part; ids are identities, so
-rows that repeat an id are one document; an empty table gives no rows.
+rows that repeat an id are one document; an empty table gives no rows; a very long text is a slice of its
+own; ids have to be numbers of 64 bits; other columns are not read by near_duplicates and kept by
+keep_representatives, whatever their names.
 """
 
 from __future__ import annotations
@@ -30,7 +32,7 @@ from pyspark.sql import functions as F
 
 from . import textkernel as K
 from .cluster import cluster
-from .common import Scratch, ship
+from .common import Scratch, free_names, ship
 
 SHINGLE, THRESHOLD = 5, 0.8
 #: 24 bands of 5 registers find a pair of similarity 0.8 of its shingle sets with probability 0.9999.
@@ -167,7 +169,8 @@ def near_duplicates(docs: DataFrame, scratch: Scratch, threshold: float = THRESH
 
 def keep_representatives(docs: DataFrame, scratch: Scratch, threshold: float = THRESHOLD) -> DataFrame:
     """The rows of docs, with all columns, without those whose class has a smaller id; rows with a null id stay."""
-    losers = near_duplicates(docs, scratch, threshold).where("doc_id <> class_id").select(F.col("doc_id").alias("d__")).distinct()
+    (gone,) = free_names(docs, "gone_id")
+    losers = near_duplicates(docs, scratch, threshold).where("doc_id <> class_id").select(F.col("doc_id").alias(gone)).distinct()
     losers = scratch.store(losers, "losers")
     scratch.drop("sets", "members", "scored", "signed", "entries")
-    return docs.join(losers, F.col("doc_id") == F.col("d__"), "left_anti")
+    return docs.join(losers, F.col("doc_id") == F.col(gone), "left_anti")

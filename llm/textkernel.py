@@ -141,12 +141,12 @@ def row_of(first: np.ndarray) -> np.ndarray:
     return np.repeat(np.arange(len(first) - 1), np.diff(first))
 
 
-def slices(batch: pa.RecordBatch, text: str = "text", limit: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
-    """The batch in pieces of about limit text bytes; a longer row stands alone."""
+def slices(batch: pa.RecordBatch, text: str = "text", limit: int = SLICE_BYTES, rows: int = 4000) -> Iterator[pa.RecordBatch]:
+    """The batch in pieces of about limit text bytes and at most so many rows; a longer row stands alone."""
     col = batch.column(batch.schema.get_field_index(text))
     size = np.concatenate([[0], np.cumsum(pc.fill_null(pc.binary_length(col), 0).to_numpy(zero_copy_only=False).astype(np.int64))])
     at, n = 0, batch.num_rows
     while at < n:
-        end = max(at + 1, int(np.searchsorted(size, size[at] + limit, side="right")) - 1)
+        end = max(at + 1, min(at + rows, int(np.searchsorted(size, size[at] + limit, side="right")) - 1))
         yield batch.slice(at, end - at)
         at = end
