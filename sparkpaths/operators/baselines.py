@@ -4,60 +4,82 @@ from __future__ import annotations
 
 import heapq
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.layout import ensure_checkpoints, loop_settings, place
-from .engine import DYNAMIC, Result, check_arcs, initial_state, make_requests, run_delta, strictest
+from . import kernel
+from .advisor import density_delta
+from .engine import DYNAMIC, Mode, Result, check_arcs, initial_state, make_requests, run_delta, strictest
 
 #: Arcs that one task may hold for the sequential baseline.
 LOCAL_LIMIT = 5_000_000
 
 
 def dijkstra_local(arcs: DataFrame, sources: list[int], limit: int = LOCAL_LIMIT) -> DataFrame:
-    """Sequential Dijkstra with a heap, one task for each source; refuses graphs beyond its limit of arcs."""
-    check_arcs(arcs)
-    if (m := arcs.count()) > limit:
-        raise ValueError(f"{m} arcs exceed the limit of {limit} for one task")
+    """Sequential Dijkstra with a heap, one task for each source; a graph beyond its limit of arcs is settled in rounds."""
+    arcs = arcs.select("src", "dst", "w")
+    if check_arcs(arcs, sources) > limit:
+        return run_delta(arcs, sources, 0.0, DYNAMIC, split_edges=False).distances
     spark, kind = arcs.sparkSession, arcs.schema["w"].dataType.simpleString()
     starts = spark.createDataFrame([(s,) for s in sources], "sid long")
 
-    def solve(key, pdf: pd.DataFrame) -> pd.DataFrame:
-        near: dict[int, list] = {}
-        nodes = set()
-        for s, d, w in zip(pdf["src"], pdf["dst"], pdf["w"], strict=True):
-            near.setdefault(s, []).append((d, w))
-            nodes.update((s, d))
-        best, heap = {key[0]: 0}, [(0, key[0])]
+    def solve(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+        g = kernel.Graph.of(pdf["src"].to_numpy(), pdf["dst"].to_numpy(), pdf["w"].to_numpy())
+        first, dst, w = g.first.tolist(), g.dst.tolist(), g.w.tolist()
+        start = int(np.searchsorted(g.ids, key[0]))
+        best, heap = {start: 0}, [(0, start)]
         while heap:
             at, u = heapq.heappop(heap)
             if at > best[u]:
                 continue
-            for v, w in near.get(u, ()):
-                if v not in best or at + w < best[v]:
-                    best[v] = at + w
-                    heapq.heappush(heap, (best[v], v))
-        ids = sorted(nodes)
-        return pd.DataFrame({"sid": key[0], "id": ids, "dist": pd.array([best.get(i) for i in ids], dtype="Int64" if kind == "bigint" else "Float64")})
+            for j in range(first[u], first[u + 1]):
+                v, far = dst[j], at + w[j]
+                if v not in best or far < best[v]:
+                    best[v] = far
+                    heapq.heappush(heap, (far, v))
+        return pd.DataFrame({"sid": key[0], "id": g.ids, "dist": pd.array([best.get(i) for i in range(len(g.ids))], dtype="Int64" if kind == "bigint" else "Float64")})
 
     return arcs.join(F.broadcast(starts)).groupBy("sid").applyInPandas(solve, f"sid long, id long, dist {kind}")
 
 
-def dijkstra_rounds(arcs: DataFrame, source: int, parts: int = 8) -> Result:
-    """Set-oriented Dijkstra: each round settles all nodes at the lowest queued distance (buckets too narrow to hold two integer distances)."""
-    return run_delta(arcs, [source], 1.0, DYNAMIC, parts, split_edges=False)
+def dijkstra_rounds(arcs: DataFrame, source: int, parts: int = 8, **more) -> Result:
+    """Set-oriented Dijkstra: each round settles all nodes at the lowest queued distance, whatever the type of the weights."""
+    return run_delta(arcs, [source], 0.0, DYNAMIC, parts, split_edges=False, **more)
+
+
+def one_worker(arcs: DataFrame, source: int, delta: float, mode: Mode = DYNAMIC) -> Result:
+    """The loop with a single worker: the denominator of a speed-up."""
+    return run_delta(arcs, [source], delta, mode, parts=1)
+
+
+def density_fed(arcs: DataFrame, source: int, parts: int = 8, **more) -> Result:
+    """Dynamic sharing with the width of the density rule (nodes by edges, times the largest weight)."""
+    rule = density_delta(arcs).join(arcs.agg(F.max("w").alias("top"))).first()
+    return run_delta(arcs, [source], float(rule["delta"] * rule["top"]), DYNAMIC, parts, **more)
+
+
+def bounded_hops(arcs: DataFrame, source: int, hops: int) -> DataFrame:
+    """(sid, id, hops, dist): least hops, and the least length of walks of at most so many hops; a recursive query."""
+    arcs.createOrReplaceTempView("hop_arcs")
+    walks = arcs.sparkSession.sql(
+        "WITH RECURSIVE walk(id, hops, dist) AS (SELECT CAST(:s AS BIGINT), 0, CAST(0 AS BIGINT) UNION ALL SELECT a.dst, w.hops + 1, w.dist + a.w FROM walk w JOIN hop_arcs a ON a.src = w.id WHERE w.hops < :h) SELECT id, hops, dist FROM walk",
+        args={"s": source, "h": hops},
+    )
+    return walks.groupBy("id").agg(F.min("hops").alias("hops"), F.min("dist").alias("dist")).select(F.lit(source).cast("long").alias("sid"), "id", "hops", "dist")
 
 
 def bellman_ford(arcs: DataFrame, source: int, frontier_only: bool = False, parts: int = 8) -> tuple[DataFrame, list[dict]]:
     """Relax all arcs in each round (or those that leave nodes changed in the last one) until nothing changes."""
     spark = arcs.sparkSession
     ensure_checkpoints(spark)
-    check_arcs(arcs)
+    check_arcs(arcs, [source])
     log = []
     with loop_settings(spark, parts):
         placed = place(arcs.select("src", "dst", "w"), parts, "src")
-        state = place(initial_state(placed, [source]).select("sid", "id", "dist", F.col("bucket").isNotNull().alias("changed")), parts, "id")
+        state = place(initial_state(placed, [source]).select("sid", "id", "dist", F.col("bucket").isNotNull().alias("changed")), parts, "sid", "id")
         while True:
             sent = state.where(F.col("dist").isNotNull() & (F.col("changed") if frontier_only else F.lit(True)))
             best = strictest(make_requests(sent, placed)).withColumnRenamed("dst", "id")

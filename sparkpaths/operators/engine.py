@@ -15,12 +15,20 @@ with its counters, and one small aggregation for the driver.
 from __future__ import annotations
 
 import time
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
+import numpy as np
+import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..plans.layout import ensure_checkpoints, loop_settings, owner, place, split_arcs
+from . import kernel
+
+#: Arcs up to which the phases of a run are fused in one task.
+FUSE_ARCS = 5_000_000
 
 
 @dataclass(frozen=True)
@@ -44,14 +52,14 @@ class Phase:
     epoch: int
     phase: int
     kind: str
-    bucket: int
+    bucket: float
     active: int
     requests: int
     kept: int
     relaxed: int
     bucket_moves: int
     collisions: int
-    work: list[int]
+    work: list[int] | None
     seconds: float
 
 
@@ -68,20 +76,76 @@ class Result:
 
     def phase_log(self, spark: SparkSession) -> DataFrame:
         rows = [(self.mode.name, float(self.delta), p.epoch, p.phase, p.kind, p.bucket, p.active, p.requests, p.kept, p.relaxed, p.bucket_moves, p.collisions, p.work, p.seconds) for p in self.log]
-        return spark.createDataFrame(rows, "mode string, delta double, epoch int, phase int, kind string, bucket long, active long, requests long, kept long, relaxed long, bucket_moves long, collisions long, work array<long>, seconds double")
+        return spark.createDataFrame(rows, "mode string, delta double, epoch int, phase int, kind string, bucket double, active long, requests long, kept long, relaxed long, bucket_moves long, collisions long, work array<long>, seconds double")
 
     def summary(self) -> dict:
         total = lambda k: sum(getattr(p, k) for p in self.log)
-        work = [sum(x) for x in zip(*[p.work for p in self.log], strict=True)] if self.log else [0] * self.parts
+        counted = [p.work for p in self.log if p.work is not None]
+        work = [sum(x) for x in zip(*counted, strict=True)] if counted else [0] * self.parts
         spread = (max(work) - min(work)) / max(1, sum(work))
         return {"mode": self.mode.name, "delta": float(self.delta), "parts": self.parts, "epochs": len({p.epoch for p in self.log}), "light_phases": sum(p.kind == "light" for p in self.log), "requests": total("kept"), "raw_requests": total("requests"), "relaxed": total("relaxed"), "bucket_moves": total("bucket_moves"), "collisions": total("collisions"), "imbalance": spread, "seconds": total("seconds")}
 
 
-def check_arcs(arcs: DataFrame) -> None:
-    """Weights have to be positive numbers."""
-    bad = arcs.where(F.col("src").isNull() | F.col("dst").isNull() | F.col("w").isNull() | F.isnan(F.col("w").cast("double")) | (F.col("w") <= 0))
-    if not bad.isEmpty():
+def check_arcs(arcs: DataFrame, sources: list[int] = ()) -> int:
+    """Number of arcs. Weights have to be positive numbers, and sources nodes of the graph; one pass tells all three."""
+    bad = F.col("src").isNull() | F.col("dst").isNull() | F.col("w").isNull() | F.isnan(F.col("w").cast("double")) | (F.col("w") <= 0)
+    met = [F.count_if((F.col("src") == s) | (F.col("dst") == s)).alias(f"s{i}") for i, s in enumerate(sources)]
+    row = arcs.agg(F.count("*").alias("n"), F.count_if(bad).alias("bad"), *met).first()
+    if row["bad"]:
         raise ValueError("arcs need non-null ends and positive weights; see sources.reject_bad_weights")
+    if missing := [s for i, s in enumerate(sources) if not row[f"s{i}"]]:
+        raise ValueError(f"sources {missing} are not nodes of the graph")
+    return row["n"]
+
+
+def run_fused(arcs: DataFrame, sources: list[int], width: float, mode: Mode, parts: int, targets: list[int] | None, max_dist: float | None, split: bool) -> Result:
+    """All phases of a source in one task; the arcs are packed once and reach each source's task as a few binary rows."""
+    spark, kind = arcs.sparkSession, arcs.schema["w"].dataType.simpleString()
+    whole = kind in ("bigint", "int")
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            cols = [np.ascontiguousarray(b.column(i).to_numpy(zero_copy_only=False), np.int64 if i < 2 or whole else np.float64).tobytes() for i in range(3)]
+            yield pa.RecordBatch.from_arrays([pa.array([c], pa.binary()) for c in cols], names=["src", "dst", "w"])
+
+    def solve(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+        src, dst, w = (np.concatenate([np.frombuffer(x, np.float64 if c == "w" and not whole else np.int64) for x in pdf[c]]) for c in ("src", "dst", "w"))
+        g = kernel.Graph.of(src, dst, w)
+        goal = None if targets is None else np.searchsorted(g.ids, targets)
+        dist, log = kernel.solve(g, int(key[0]), width, fixed_owners(g.ids, key[0], parts), parts, split, goal, max_dist)
+        far = np.iinfo(np.int64).max // 4 if whole else np.inf
+        d = pd.array(dist, dtype="Int64" if whole else "Float64")
+        d[dist == far] = pd.NA
+        nodes = pd.DataFrame({"sid": int(key[0]), "id": g.ids, "dist": d, "record": None})
+        phases = pd.DataFrame({"sid": int(key[0]), "id": None, "dist": pd.array([pd.NA] * len(log), dtype=d.dtype), "record": list(log)})
+        return pd.concat([nodes, phases])
+
+    began = time.time()
+    starts = spark.createDataFrame([(s,) for s in sources], "sid long")
+    packed = arcs.mapInArrow(pack, "src binary, dst binary, w binary").join(F.broadcast(starts))
+    out = packed.groupBy("sid").applyInPandas(solve, f"sid long, id long, dist {kind}, record array<double>").checkpoint()
+    took, names, log = time.time() - began, kernel.RECORD, []
+    for row in out.where("record is not null").orderBy("sid", F.col("record")[1]).select("record").collect():
+        r, work = dict(zip(names, row["record"], strict=False)), [int(x) for x in row["record"][len(names) :]]
+        best, shared = mode.strictest, work[:parts] if not mode.even else work[parts:]
+        if mode.strictest != mode.even:  # the crossings: owners of best requests, even slices of raw ones
+            shared = _even(int(r["requests"]), parts, int(r["phase"])) if mode.even else None
+        log.append(Phase(int(r["epoch"]), int(r["phase"]), "heavy" if r["heavy"] else "light", r["bucket"], int(r["active"]), int(r["requests"]), int(r["targets"] if best else r["requests"]), int(r["best_relaxed"] if best else r["relaxed"]), int(r["best_moves"] if best else r["moves"]), int(r["requests"] - r["targets"]), shared, 0.0))
+    for p in log:
+        p.seconds = took / len(log)
+    return Result(out.where("record is null").select("sid", "id", "dist"), log, mode, width, parts, arcs)
+
+
+def _even(n: int, parts: int, turn: int) -> list[int]:
+    return np.roll(np.diff(np.arange(parts + 1) * n // parts), turn).tolist()
+
+
+def fixed_owners(ids: np.ndarray, sid: int, parts: int) -> np.ndarray:
+    """Owners of nodes inside a task, uniform by a mixing hash."""
+    x = ids.astype(np.uint64) + np.uint64(int(sid) % 2**64) * np.uint64(0x9E3779B97F4A7C15)
+    for shift, by in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+        x = (x ^ (x >> np.uint64(shift))) * np.uint64(by)
+    return ((x ^ (x >> np.uint64(31))) % np.uint64(parts)).astype(np.int64)
 
 
 def initial_state(arcs: DataFrame, sources: list[int]) -> DataFrame:
@@ -90,15 +154,13 @@ def initial_state(arcs: DataFrame, sources: list[int]) -> DataFrame:
     zero = F.lit(0).cast(arcs.schema["w"].dataType)
     nodes = arcs.select(F.col("src").alias("id")).unionByName(arcs.select(F.col("dst").alias("id"))).distinct()
     starts = spark.createDataFrame([(s,) for s in sources], "sid long")
-    known = {r["id"] for r in nodes.where(F.col("id").isin(list(sources))).collect()}
-    if missing := set(sources) - known:
-        raise ValueError(f"sources {sorted(missing)} are not nodes of the graph")
     own = F.col("id") == F.col("sid")
-    return nodes.join(F.broadcast(starts)).select("sid", "id", F.when(own, zero).alias("dist"), F.when(own, F.lit(0).cast("long")).alias("bucket"), F.lit(False).alias("heavy"), *[F.lit(0).cast("long").alias(c) for c in ("c_active", "c_requests", "c_kept", "c_relaxed", "c_moves")], F.lit(None).cast("array<long>").alias("c_work"))
+    return nodes.join(F.broadcast(starts)).select("sid", "id", F.when(own, zero).alias("dist"), F.when(own, F.lit(0.0)).alias("bucket"), F.lit(False).alias("heavy"), *[F.lit(0).cast("long").alias(c) for c in ("c_active", "c_requests", "c_kept", "c_relaxed", "c_moves")], F.lit(None).cast("array<long>").alias("c_work"))
 
 
 def bucket_of(dist: Column, delta: float) -> Column:
-    return F.floor(dist / F.lit(delta)).cast("long")
+    """Bucket number; with delta 0 every distance is a bucket of its own."""
+    return F.floor(dist / F.lit(delta)).cast("double") if delta else dist.cast("double")
 
 
 def hub_chunks(arcs: DataFrame, parts: int) -> tuple[DataFrame, DataFrame]:
@@ -122,9 +184,8 @@ def make_requests(active: DataFrame, arcs: DataFrame, hubs: DataFrame | None = N
 
 
 def strictest(requests: DataFrame) -> DataFrame:
-    """The lowest request of each target (ties to the lowest sender); the aggregation also runs before the exchange."""
-    best = F.min(F.struct("cand", "src"))
-    return requests.groupBy("sid", "dst").agg(best["cand"].alias("cand"), F.count("*").alias("n"))
+    """The lowest request of each target; the hash aggregation also runs before the exchange."""
+    return requests.groupBy("sid", "dst").agg(F.min("cand").alias("cand"), F.count("*").alias("n"))
 
 
 def deal_evenly(requests: DataFrame, slots: int) -> DataFrame:
@@ -147,7 +208,7 @@ def relax(state: DataFrame, requests: DataFrame, mode: Mode, delta: float, parts
             work = F.array(*[(F.col("task") == i).cast("long") for i in range(parts)])
         return joined.select("sid", "dst", "cand", F.col("n").alias("n_requests"), F.lit(1).cast("long").alias("n_kept"), better.cast("long").alias("n_relaxed"), moved.cast("long").alias("n_moves"), work.alias("n_work"))
     # Raw requests travel to the target's owner, who takes them in order of the sender.
-    sent = requests.repartition(parts, "dst")
+    sent = requests.repartition(parts, "sid", "dst")
     earlier = Window.partitionBy("sid", "dst").orderBy("src", "cand").rowsBetween(Window.unboundedPreceding, -1)
     seen = now.join(sent, ["sid", "dst"]).withColumn("lowest", F.min("cand").over(earlier))
     again = F.col("lowest").isNotNull() & (F.col("old").isNull() | (F.col("lowest") < F.col("old")))
@@ -180,17 +241,22 @@ def step(state: DataFrame, slice_: DataFrame, active: Column, heavy_after: Colum
     )
 
 
-def run_delta(arcs: DataFrame, sources: list[int], delta: float, mode: Mode = STATIC, parts: int = 8, seed: int = 0, targets: list[int] | None = None, max_dist: float | None = None, split_edges: bool = True) -> Result:
+def run_delta(arcs: DataFrame, sources: list[int], delta: float, mode: Mode = STATIC, parts: int = 8, targets: list[int] | None = None, max_dist: float | None = None, split_edges: bool = True, fuse_below: int = FUSE_ARCS) -> Result:
     """Distances from each source. Stops early once all targets, or all nodes within max_dist, are settled.
 
-    delta: width of a bucket; infinite for one bucket. split_edges=False keeps one arc list (no heavy pass).
+    delta: width of a bucket; infinite for one bucket, 0 for a bucket of each distance (arcs are then not split).
+    split_edges=False keeps one arc list (no heavy pass). A graph of at most fuse_below arcs is solved with fused phases, a
+    task for each source; the phases, counters and distances are those of the distributed loop.
     """
-    if not delta > 0:
-        raise ValueError("delta must be positive")
+    if not delta >= 0:
+        raise ValueError("delta must not be negative")
+    split_edges = split_edges and delta > 0
     spark = arcs.sparkSession
     ensure_checkpoints(spark)
-    check_arcs(arcs)
+    arcs = arcs.select("src", "dst", "w")
     width = delta if delta != float("inf") else 2.0**60
+    if check_arcs(arcs, sources) <= fuse_below:
+        return run_fused(arcs, sources, width, mode, parts, targets, max_dist, split_edges)
     with loop_settings(spark, parts):
         if mode.even:
             chunked, hubs = hub_chunks(arcs, parts)
@@ -198,7 +264,7 @@ def run_delta(arcs: DataFrame, sources: list[int], delta: float, mode: Mode = ST
         else:
             placed, hubs = place(arcs.select("src", "dst", "w"), parts, "src"), None
         light, heavy = split_arcs(placed, width) if split_edges else (placed, None)
-        state = place(initial_state(placed, sources), parts, "id")
+        state = place(initial_state(placed, sources), parts, "sid", "id")
         log: list[Phase] = []
         epoch = phase = 0
         k = 0
@@ -208,29 +274,30 @@ def run_delta(arcs: DataFrame, sources: list[int], delta: float, mode: Mode = ST
             while True:
                 phase += 1
                 now = F.col("bucket") == k
-                state, nxt = _phase(state, light, F.coalesce(now, F.lit(False)), F.col("heavy") | F.coalesce(now, F.lit(False)), mode, width, parts, seed, log, epoch, phase, "light", k, hubs)
+                state, nxt = _phase(state, light, F.coalesce(now, F.lit(False)), F.col("heavy") | F.coalesce(now, F.lit(False)), mode, width, parts, log, epoch, phase, "light", k, hubs)
                 if nxt != k:
                     break
             if heavy is not None:
                 phase += 1
-                state, nxt = _phase(state, heavy, F.col("heavy"), F.lit(False), mode, width, parts, seed, log, epoch, phase, "heavy", k, hubs)
+                state, nxt = _phase(state, heavy, F.col("heavy"), F.lit(False), mode, width, parts, log, epoch, phase, "heavy", k, hubs)
             k = nxt
-            if k is not None and max_dist is not None and k * width > max_dist:
+            floor = None if k is None else k * width if width else k
+            if k is not None and max_dist is not None and floor > max_dist:
                 break
             if k is not None and targets is not None and settled_floor is not None:
-                open_ = state.where(F.col("id").isin(targets) & (F.col("dist").isNull() | (F.col("dist") >= k * width)))
+                open_ = state.where(F.col("id").isin(targets) & (F.col("dist").isNull() | (F.col("dist") >= floor)))
                 if open_.isEmpty():
                     break
         return Result(state.select("sid", "id", "dist"), log, mode, delta, parts, arcs)
 
 
-def _phase(state, slice_, active, heavy_after, mode, delta, parts, seed, log, epoch, phase, kind, k, hubs=None):
+def _phase(state, slice_, active, heavy_after, mode, delta, parts, log, epoch, phase, kind, k, hubs=None):
     began = time.time()
     state = step(state, slice_, active, heavy_after, mode, delta, parts, hubs).checkpoint()
     sums = [F.sum(f"c_{c}").alias(c) for c in ("active", "requests", "kept", "relaxed", "moves")]
     dealt = [F.coalesce(F.sum(F.get("c_work", F.lit(i))), F.lit(0)).alias(f"dealt_{i}") for i in range(parts)] if mode.even else []
     distinct = F.count_if(F.col("c_requests") > 0).alias("targets")
-    rows = state.groupBy(owner(F.col("id"), parts, seed).alias("o")).agg(*sums, *dealt, distinct, F.min("bucket").alias("next")).collect()
+    rows = state.groupBy(owner(parts, "sid", "id").alias("o")).agg(*sums, *dealt, distinct, F.min("bucket").alias("next")).collect()
     total = {c: sum(r[c] for r in rows) for c in ("active", "requests", "kept", "relaxed", "moves", "targets")}
     if mode.even:
         work = [sum(r[f"dealt_{i}"] for r in rows) for i in range(parts)]
@@ -243,8 +310,8 @@ def _phase(state, slice_, active, heavy_after, mode, delta, parts, seed, log, ep
     return state, nxt
 
 
-def delta_static(arcs: DataFrame, source: int, delta: float, parts: int = 8, seed: int = 0, strict: bool = False, **more) -> Result:
-    return run_delta(arcs, [source], delta, STATIC_STRICT if strict else STATIC, parts, seed, **more)
+def delta_static(arcs: DataFrame, source: int, delta: float, parts: int = 8, strict: bool = False, **more) -> Result:
+    return run_delta(arcs, [source], delta, STATIC_STRICT if strict else STATIC, parts, **more)
 
 
 def delta_dynamic(arcs: DataFrame, source: int, delta: float, parts: int = 8, strict: bool = True, **more) -> Result:

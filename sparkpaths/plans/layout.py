@@ -37,8 +37,13 @@ def loop_settings(spark: SparkSession, parts: int) -> Iterator[None]:
             spark.conf.set(k, v)
 
 
-def owner(node: Column, parts: int, seed: int = 0) -> Column:
-    """Worker that owns a node: a seeded portable hash, uniform over workers."""
+def owner(parts: int, *keys: str) -> Column:
+    """Worker that owns a row placed by the keys: the very function that places it."""
+    return F.pmod(F.hash(*keys), F.lit(parts))
+
+
+def portable_owner(node: Column, parts: int, seed: int = 0) -> Column:
+    """A seeded owner that any SQL engine can reproduce, uniform over workers."""
     return portable_hash(F.lit(seed), node) % parts
 
 

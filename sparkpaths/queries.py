@@ -4,13 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from functools import partial
-from math import isqrt, log2
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import experiments
 from . import oracles as O
-from .functions.measures import request_ratio, run_summaries
 from .operators import advisor, baselines, engine, results
 from .sources import synthetic, tables
 from .sources.tables import GRAPHS
@@ -18,11 +17,6 @@ from .sources.tables import GRAPHS
 #: Bucket widths (integer weights) of the table graphs: few phases for correctness runs.
 DELTAS = {"tg1": 25, "tg2": 25, "tg3": 25, "tg4": 25, "tg6": 500, "tg8": 25}
 PARTS = 8
-#: Of the experiments: largest weight, edges a node, widths as shares of the largest weight, graph classes (kind, edges a node).
-TOP_WEIGHT = 1000
-DENSITIES = (4, 8, 16, 32, 64, 128)
-WIDTHS = (0.01, 0.05, 0.1, 0.3, 0.6, 2.0)
-CLASSES = {"random_dense": ("random", 128), "random_sparse": ("random", 4), "skewed_dense": ("skewed", 128), "skewed_sparse": ("skewed", 4), "grid_square": ("grid", 0), "grid_long": ("grid_long", 0)}
 
 
 def sssp(mode: engine.Mode, graph: str, spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -83,66 +77,6 @@ def weights(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.range(2000).select(F.col("id").alias("slot"), F.round(synthetic.weight_uniform(F.col("id")), 6).alias("uniform"), F.round(synthetic.weight_power(F.col("id")), 6).alias("power"))
 
 
-def experiment_graph(kind: str, spark: SparkSession, sf_dir: str, c: int = 0) -> DataFrame:
-    """Generated graph of the size of the tables: random and skewed ones have a slot for each row of lineitem and a node for each c of them, grids a cell for each part."""
-    if kind.startswith("grid"):
-        cells = tables.table(spark, sf_dir, "part").count()
-        rows = max(1, isqrt(cells // (125 if kind == "grid_long" else 1)))
-        edges = synthetic.grid(spark, rows, max(1, cells // rows))
-    else:
-        m = tables.table(spark, sf_dir, "lineitem").count()
-        n = max(2, m // c)
-        edges = synthetic.gnm(spark, n, m) if kind == "random" else synthetic.rmat(spark, max(1, round(log2(n))), m)
-    weighted = edges.withColumn("w", F.ceil(synthetic.weight_uniform(F.col("slot")) * TOP_WEIGHT).cast("long"))
-    engine.ensure_checkpoints(spark)
-    return tables.symmetrise(tables.simplify(weighted)).checkpoint()
-
-
-def busiest(g: DataFrame) -> int:
-    """The node with most arcs, the lowest of equals: a source inside the large component."""
-    return g.groupBy("src").count().orderBy(F.desc("count"), "src").first()["src"]
-
-
-def workload(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The counters of the 2 x 2 of sharing and strictest filter on the dense table graph, dense and sparse random and skewed graphs and grids, and the request ratio of the two main modes."""
-    g = tables.part_supplier(spark, sf_dir)
-    runs = [("tg1", engine.run_delta(g, [0], 25, m, PARTS)) for m in engine.MODES.values()]
-    for name, (kind, c) in CLASSES.items():
-        g = experiment_graph(kind, spark, sf_dir, c)
-        source = busiest(g)
-        runs += [(name, engine.run_delta(g, [source], 300, m, PARTS)) for m in engine.MODES.values()]
-    s = run_summaries(spark, runs)
-    return s.join(request_ratio(s), ["graph", "delta"]).drop("seconds")
-
-
-def delta_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Epochs, phases and requests of both modes against the bucket width, by shares of the largest weight."""
-    runs = []
-    for name in ("random_dense", "random_sparse", "skewed_sparse", "grid_square"):
-        kind, c = CLASSES[name]
-        g = experiment_graph(kind, spark, sf_dir, c)
-        source = busiest(g)
-        runs += [(name, engine.run_delta(g, [source], round(share * TOP_WEIGHT), m, PARTS)) for share in WIDTHS for m in (engine.STATIC, engine.DYNAMIC)]
-    return run_summaries(spark, runs).drop("seconds")
-
-
-def density(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Request ratio on random and skewed graphs as density grows, edges held constant."""
-    runs = []
-    for kind in ("random", "skewed"):
-        for c in DENSITIES:
-            g = experiment_graph(kind, spark, sf_dir, c)
-            source = busiest(g)
-            runs += [(f"{kind}_c{c}", engine.run_delta(g, [source], 300, m, PARTS)) for m in (engine.STATIC, engine.DYNAMIC)]
-    s = run_summaries(spark, runs)
-    return s.join(request_ratio(s), ["graph", "delta"]).drop("seconds")
-
-
-def guide(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = [("random", 4.0), ("random", 128.0), ("skewed", 4.0), ("skewed", 128.0), ("grid", 2.0), ("real", 38.1)]
-    return spark.createDataFrame([(k, c, *advisor.advise(k, c)) for k, c in rows], "kind string, c double, mode string, delta double")
-
-
 def shared(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     used = {t: tables.table(spark, sf_dir, t) for t in O.TABLES if "{" + t + "}" in O.SHARED[name]}
     return spark.sql(O.SHARED[name], **used)
@@ -169,8 +103,7 @@ def _all() -> dict[str, tuple[Callable, str | None]]:
         out[f"arcs_{g}"] = partial(arcs, g), f"WITH {O.arcs(g)} SELECT src, dst, w FROM arcs_"
         out[f"graph_stats_{g}"] = partial(stats, g), f"WITH {O.arcs(g)} {O.STATS}"
     out |= {"gnm_edges": (gnm, O.GNM), "rmat_edges": (rmat, O.rmat()), "grid_edges": (grid, O.GRID), "weight_laws": (weights, O.WEIGHTS)}
-    out |= {"exp_workload": (workload, None), "exp_delta_sweep": (delta_sweep, None), "exp_density": (density, None)}
-    out["exp_guide"] = guide, "SELECT * FROM (VALUES ('random',4.0::DOUBLE,'static',0.01::DOUBLE),('random',128.0,'static',0.01),('skewed',4.0,'static',0.01),('skewed',128.0,'dynamic',0.01),('grid',2.0,'static',0.6),('real',38.1,'static',0.01)) t(kind,c,mode,delta)"
+    out |= experiments.registered()
     for name in O.SHARED:
         out[name] = partial(shared, name), O.shared_sql(name)
     return out

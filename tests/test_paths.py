@@ -20,8 +20,9 @@ def dist(df):
 
 
 @pytest.mark.parametrize(("delta", "mode", "golden"), [(10, engine.STATIC, (2, 6, 21, 8, 8, 2)), (10, engine.DYNAMIC, (2, 6, 19, 8, 8, 2)), (100, engine.STATIC, (1, 6, 37, 13, 12, 10))])
-def test_counters(arcs, delta, mode, golden):
-    run = engine.run_delta(arcs, [0], delta, mode, 4)
+@pytest.mark.parametrize("fuse_below", [engine.FUSE_ARCS, 0])
+def test_counters(arcs, delta, mode, golden, fuse_below):
+    run = engine.run_delta(arcs, [0], delta, mode, 4, fuse_below=fuse_below)
     s = run.summary()
     assert dist(run.distances) == DIST
     assert tuple(s[k] for k in ("epochs", "light_phases", "requests", "relaxed", "bucket_moves", "collisions")) == golden
@@ -56,7 +57,7 @@ def test_advice():
 def test_work_is_counted_where_it_happens(arcs, monkeypatch):
     monkeypatch.setattr(engine, "deal_evenly", lambda requests, slots: requests.repartition(1))
     for mode in (engine.DYNAMIC, engine.DYNAMIC_ALL):
-        run = engine.run_delta(arcs, [0], 10, mode, 4)
+        run = engine.run_delta(arcs, [0], 10, mode, 4, fuse_below=0)
         assert dist(run.distances) == DIST and run.summary()["imbalance"] == 1.0
 
 
@@ -76,28 +77,18 @@ def test_a_hub_is_spread(spark):
 
     with pytest.MonkeyPatch.context() as m, loop_settings(spark, 4):
         m.setattr(engine, "make_requests", watched)
-        run = engine.run_delta(star, [0], 10, engine.DYNAMIC, 4)
+        run = engine.run_delta(star, [0], 10, engine.DYNAMIC, 4, fuse_below=0)
     assert sum(seen[0]) == 2000 and max(seen[0]) < 1000
     assert max(run.log[0].work) - min(run.log[0].work) <= 16 and sum(run.log[0].work) == 2000
 
 
-def test_experiments_cover_all_graphs_and_widths(spark, tmp_path, monkeypatch):
-    from sparkpaths import queries
+def test_experiments_cover_all_graphs_and_widths(spark, tmp_path):
+    from sparkpaths import experiments as X
 
     spark.range(3000).write.parquet(f"{tmp_path}/lineitem.parquet")
     spark.range(200).write.parquet(f"{tmp_path}/part.parquet")
-    sizes = []
-
-    def run(arcs, sources, delta, mode, parts):
-        sizes.append(arcs.count())
-        phase = engine.Phase(1, 1, "light", 0, 1, 1, 1, 1, 1, 0, [1] * parts, 0.0)
-        return engine.Result(None, [phase], mode, delta, parts)
-
-    monkeypatch.setattr(engine, "run_delta", run)
-    monkeypatch.setattr(tables, "part_supplier", lambda spark, sf_dir: spark.createDataFrame(EDGES, "src long, dst long, w long"))
-    got = {(r["graph"], r["mode"]) for r in queries.density(spark, str(tmp_path)).collect()}
-    assert got == {(f"{k}_c{c}", m) for k in ("random", "skewed") for c in (4, 8, 16, 32, 64, 128) for m in ("static", "dynamic")}
-    assert sizes[0] > 5900  # both directions of nearly all of the 3,000 rows
-    got = {(r["graph"], r["delta"]) for r in queries.delta_sweep(spark, str(tmp_path)).collect()}
+    rows = X.density(spark, str(tmp_path)).collect()
+    assert {(r["graph"], r["mode"]) for r in rows} == {(f"{k}_c{c}", m) for k in ("random", "skewed") for c in (4, 8, 16, 32, 64, 128) for m in ("static", "dynamic")}
+    assert max(r["arcs"] for r in rows) > 5900  # both directions of nearly all of the 3,000 rows
+    got = {(r["graph"], r["delta"]) for r in X.delta_sweep(spark, str(tmp_path)).collect()}
     assert got == {(g, float(d)) for g in ("random_dense", "random_sparse", "skewed_sparse", "grid_square") for d in (10, 50, 100, 300, 600, 2000)}
-    assert len({r["graph"] for r in queries.workload(spark, str(tmp_path)).collect()}) == 7
