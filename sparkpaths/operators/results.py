@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .engine import DYNAMIC, Mode, delta_multi
+from . import kernel
+from .engine import DYNAMIC, FUSE_ARCS, Mode, check_arcs, delta_multi
 
 
 def tight_arcs(distances: DataFrame, arcs: DataFrame) -> DataFrame:
@@ -69,3 +71,41 @@ def closeness(arcs: DataFrame, sources: list[int], delta: float, mode: Mode = DY
 
 def eccentricity(distances: DataFrame) -> DataFrame:
     return distances.groupBy("sid").agg(F.max("dist").alias("eccentricity"), F.max_by("id", F.struct("dist", -F.col("id"))).alias("farthest"))
+
+
+def distance_matrix(arcs: DataFrame, sources: list[int], targets: DataFrame, delta: float, mode: Mode = DYNAMIC, parts: int = 8) -> DataFrame:
+    """(sid, id, dist) of all pairs of a source and a target (id)."""
+    return delta_multi(arcs, sources, delta, mode, parts).distances.join(targets, "id", "left_semi").select("sid", "id", "dist")
+
+
+def hops(arcs: DataFrame, source: int, mode: Mode = DYNAMIC, parts: int = 8) -> DataFrame:
+    """(sid, id, hops) of the reached nodes: all arcs of length 1, a bucket for each step."""
+    one = arcs.select("src", "dst", F.lit(1).cast("long").alias("w"))
+    return delta_multi(one, [source], 1, mode, parts).distances.where("dist is not null").withColumnRenamed("dist", "hops")
+
+
+def path_to(distances: DataFrame, arcs: DataFrame, target: int, sid: int) -> DataFrame:
+    """(step, id) of the path to one target, by a recursive query over parents: one job however long the path."""
+    tree = parents(distances, arcs).where(F.col("sid") == sid).select("id", "parent")
+    return arcs.sparkSession.sql("WITH RECURSIVE walk(step, id) AS (SELECT 0, CAST(:t AS BIGINT) UNION ALL SELECT step + 1, p.parent FROM walk JOIN {tree} p USING (id) WHERE p.parent IS NOT NULL) SELECT step, id FROM walk", args={"t": target}, tree=tree)
+
+
+def betweenness(arcs: DataFrame, sources: list[int]) -> DataFrame:
+    """(id, betweenness) summed over the sources: path counts forward in order of distance, shares backward, a task for each source."""
+    n = check_arcs(arcs, sources)
+    if n > FUSE_ARCS:
+        raise ValueError(f"{n} arcs exceed {FUSE_ARCS} for one task")
+    starts = arcs.sparkSession.createDataFrame([(s,) for s in sources], "sid long")
+
+    def share(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+        g = kernel.Graph.of(pdf["src"].to_numpy(), pdf["dst"].to_numpy(), pdf["w"].to_numpy())
+        return pd.DataFrame({"id": g.ids, "share": kernel.betweenness(g, int(key[0]))})
+
+    shares = arcs.join(F.broadcast(starts)).groupBy("sid").applyInPandas(share, "id long, share double")
+    return shares.groupBy("id").agg(F.sum("share").alias("betweenness"))
+
+
+def double_sweep(arcs: DataFrame, source: int, delta: float) -> DataFrame:
+    """Lower bound of the diameter: the eccentricity of the node farthest from the source."""
+    far = eccentricity(delta_multi(arcs, [source], delta).distances).first()["farthest"]
+    return eccentricity(delta_multi(arcs, [far], delta).distances)

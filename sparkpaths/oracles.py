@@ -51,32 +51,14 @@ def rmat(levels: int = 8, m: int = 4000) -> str:
 
 WEIGHTS = f"WITH u AS (SELECT range AS slot, ({hashed('7', 'range')}+1)/4294967297.0 AS u FROM range(2000)) SELECT slot, round(u,6) AS uniform, round(power(power(0.005,1-1.287)+u*(1-power(0.005,1-1.287)),1/(1-1.287)),6) AS power FROM u"
 
-#: Relational and scalar operations around graphs: one statement for both engines.
-SHARED = {
-    "scan_pruned": "SELECT l_orderkey, l_quantity FROM {lineitem} WHERE l_shipdate >= TIMESTAMP '1997-01-01 00:00:00' AND l_shipdate < TIMESTAMP '1998-01-01 00:00:00'",
-    "arcs_filter": "SELECT l_partkey, l_suppkey, l_quantity FROM {lineitem} WHERE l_returnflag IN ('A','R') AND l_discount BETWEEN 0.02 AND 0.05",
-    "join_semi_reached": "SELECT c_custkey FROM {customer} WHERE EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey)",
-    "join_anti_unreached": "SELECT c_custkey FROM {customer} WHERE NOT EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey)",
-    "join_interval_events": "SELECT a.event_id AS first_event, b.event_id AS second_event FROM {events} a JOIN {events} b ON a.user_id = b.user_id AND b.event_id > a.event_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTES",
-    "agg_degree_stats": "SELECT max(d) AS max_degree, avg(d) AS mean_degree, stddev_samp(d) AS sd_degree FROM (SELECT l_suppkey, count(DISTINCT l_partkey) AS d FROM {lineitem} GROUP BY l_suppkey) t",
-    "agg_rollup": "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS qty FROM {lineitem} GROUP BY ROLLUP (l_returnflag, l_linestatus)",
-    "agg_cube": "SELECT l_returnflag, l_linestatus, count(*) AS n FROM {lineitem} GROUP BY CUBE (l_returnflag, l_linestatus)",
-    "agg_grouping_sets": "SELECT l_returnflag, l_linestatus, count(*) AS n FROM {lineitem} GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())",
-    "agg_distinct": "SELECT l_returnflag, count(DISTINCT l_partkey) AS parts FROM {lineitem} GROUP BY l_returnflag",
-    "agg_hist_bucket": "SELECT CAST(floor(l_quantity/10) AS BIGINT) AS bucket, count(*) AS n FROM {lineitem} GROUP BY 1",
-    "win_rank": "SELECT c_custkey, rank() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey) AS r FROM {customer}",
-    "win_ntile": "SELECT c_custkey, ntile(4) OVER (ORDER BY c_acctbal, c_custkey) AS slot FROM {customer}",
-    "win_lag_lead": "SELECT event_id, lead(user_id) OVER (ORDER BY ts, event_id) AS next_user FROM {events}",
-    "win_running_min": "SELECT event_id, min(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS lowest_before FROM {events}",
-    "win_prefix_sum": "SELECT o_orderkey, CAST(sum(1) OVER (ORDER BY o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS BIGINT) - 1 AS position FROM {orders}",
-    "topk_per_group": "SELECT l_partkey, l_suppkey, w FROM (SELECT l_partkey, l_suppkey, min(l_quantity) AS w, row_number() OVER (PARTITION BY l_partkey ORDER BY min(l_quantity), l_suppkey) AS rn FROM {lineitem} GROUP BY l_partkey, l_suppkey) t WHERE rn <= 3",
-    "set_intersect": "SELECT l_partkey AS k FROM {lineitem} WHERE l_suppkey < 20 INTERSECT SELECT l_partkey FROM {lineitem} WHERE l_suppkey > 80",
-    "set_except": "SELECT c_custkey AS k FROM {customer} EXCEPT SELECT o_custkey FROM {orders}",
-    "fn_math": "SELECT l_orderkey, l_linenumber, l_partkey, CAST(floor(l_quantity/7) AS BIGINT) AS bucket, greatest(l_quantity, 10.0) AS g FROM {lineitem}",
-    "sql_subquery": "SELECT o_orderkey, o_totalprice FROM {orders} WHERE o_totalprice > (SELECT avg(o_totalprice)*1.5 FROM {orders})",
+_WHOLE = "[CAST(round(CAST(x AS DOUBLE)*1000) AS BIGINT) for x in embedding]"
+MORE_ARCS = {
+    "tg5": "SELECT user_id AS src, nxt AS dst, min(greatest(1, epoch_us(t2)//1000-epoch_us(ts)//1000)) AS w FROM (SELECT ts, user_id, lead(ts) OVER o AS t2, lead(user_id) OVER o AS nxt FROM events WINDOW o AS (ORDER BY ts, event_id)) WHERE nxt <> user_id GROUP BY 1,2",
+    "tg7": f"WITH s AS (SELECT CAST(vec_id AS BIGINT) AS id, label, {_WHOLE} AS v FROM embeddings), m AS (SELECT *, CAST(list_sum([x*x for x in v]) AS BIGINT) AS nn FROM s) SELECT src, dst, w FROM (SELECT a.id AS src, b.id AS dst, greatest(1, CAST(round((1-CAST(list_sum([p[1]*p[2] for p in list_zip(a.v,b.v)]) AS BIGINT)/sqrt(CAST(a.nn AS DOUBLE)*CAST(b.nn AS DOUBLE)))*1e6) AS BIGINT)) AS w FROM m a JOIN m b ON a.label=b.label AND a.id<>b.id) QUALIFY row_number() OVER (PARTITION BY src ORDER BY w, dst) <= 8",
+    "tg9": "WITH e AS (SELECT 0::BIGINT AS src, CAST(1+r_regionkey AS BIGINT) AS dst, 1::BIGINT AS w FROM region UNION ALL SELECT 1+n_regionkey, 10+n_nationkey, 1 FROM nation UNION ALL SELECT 10+c_nationkey, 1000+2*c_custkey, CAST(1+floor(abs(c_acctbal)/1000) AS BIGINT) FROM customer UNION ALL SELECT 10+s_nationkey, 1001+2*s_suppkey, CAST(1+floor(abs(s_acctbal)/1000) AS BIGINT) FROM supplier) "
+    + SYM.format(e="e"),
+    "tg10": "WITH l AS (SELECT DISTINCT doc_id, line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 40), f AS (SELECT line, min(doc_id) AS src FROM l GROUP BY 1), e AS (SELECT f.src, l.doc_id AS dst, CAST(min(1+length(line)%7) AS BIGINT) AS w FROM l JOIN f USING (line) WHERE l.doc_id <> f.src GROUP BY 1,2) "
+    + SYM.format(e="e"),
+    "tg11": "WITH t AS (SELECT conv_id, CAST(2*(conv_id*1000+turn) AS BIGINT) AS src, turn, CAST(1+length(coalesce(text,''))%13 AS BIGINT) AS w, CAST(2*(length(coalesce(text,''))//50)+1 AS BIGINT) AS band FROM conversations), e AS (SELECT * FROM (SELECT src, lead(src) OVER (PARTITION BY conv_id ORDER BY turn) AS dst, w FROM t) WHERE dst IS NOT NULL UNION ALL SELECT src, band, w FROM t) "
+    + SYM.format(e="e"),
 }
-TABLES = ("lineitem", "orders", "customer", "events", "part", "supplier", "nation", "region", "pages")
-
-
-def shared_sql(name: str) -> str:
-    return SHARED[name].format(**{t: t for t in TABLES})

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from . import experiments
 from . import oracles as O
+from . import relational
 from .operators import advisor, baselines, engine, results
 from .sources import synthetic, tables
 from .sources.tables import GRAPHS
@@ -77,11 +78,6 @@ def weights(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.range(2000).select(F.col("id").alias("slot"), F.round(synthetic.weight_uniform(F.col("id")), 6).alias("uniform"), F.round(synthetic.weight_power(F.col("id")), 6).alias("power"))
 
 
-def shared(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    used = {t: tables.table(spark, sf_dir, t) for t in O.TABLES if "{" + t + "}" in O.SHARED[name]}
-    return spark.sql(O.SHARED[name], **used)
-
-
 def _all() -> dict[str, tuple[Callable, str | None]]:
     out: dict[str, tuple[Callable, str | None]] = {}
     for g in ("tg1", "tg4", "tg8"):
@@ -104,8 +100,7 @@ def _all() -> dict[str, tuple[Callable, str | None]]:
         out[f"graph_stats_{g}"] = partial(stats, g), f"WITH {O.arcs(g)} {O.STATS}"
     out |= {"gnm_edges": (gnm, O.GNM), "rmat_edges": (rmat, O.rmat()), "grid_edges": (grid, O.GRID), "weight_laws": (weights, O.WEIGHTS)}
     out |= experiments.registered()
-    for name in O.SHARED:
-        out[name] = partial(shared, name), O.shared_sql(name)
+    out |= relational.queries()
     return out
 
 
