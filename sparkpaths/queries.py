@@ -34,7 +34,7 @@ def dijkstra(graph: str, spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def parents(graph: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     g = GRAPHS[graph](spark, sf_dir)
-    return results.parents(baselines.bellman_ford(g, 0, True, PARTS)[0], g)
+    return results.parents(engine.run_delta(g, [0], DELTAS[graph], engine.DYNAMIC, PARTS).distances, g)
 
 
 def certificate(graph: str, spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -43,11 +43,11 @@ def certificate(graph: str, spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def nearest(graph: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    return results.nearest(baselines.bellman_ford(GRAPHS[graph](spark, sf_dir), 0, True, PARTS)[0], 20).select("id", "dist")
+    return results.nearest(engine.run_delta(GRAPHS[graph](spark, sf_dir), [0], DELTAS[graph], engine.DYNAMIC, PARTS).distances, 20).select("id", "dist")
 
 
 def reach(graph: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    return results.reach_curve(baselines.bellman_ford(GRAPHS[graph](spark, sf_dir), 0, True, PARTS)[0], 10.0).select(F.col("band").cast("long"), "nodes", "reached")
+    return results.reach_curve(engine.run_delta(GRAPHS[graph](spark, sf_dir), [0], DELTAS[graph], engine.DYNAMIC, PARTS).distances, 10.0).select(F.col("band").cast("long"), "nodes", "reached")
 
 
 def closeness(graph: str, spark: SparkSession, sf_dir: str) -> DataFrame:
