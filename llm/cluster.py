@@ -160,24 +160,24 @@ def rest_by_bucket(seen: DataFrame, sketches: DataFrame, threshold: float) -> Da
     return met.select(F.least("id", "mate").alias("a"), F.greatest("id", "mate").alias("b")).distinct()
 
 
-def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float, similarities=set_similarities, sketches: DataFrame | None = None) -> DataFrame:
+def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float, similarities=set_similarities, sketches=None) -> DataFrame:
     """(id, component) of all ids linked to another one.
 
-    bands: (key, id), an id in each of its buckets. make_sets(ids) returns the exact sets (id, grams) of a frame of ids.
-    sketches: (id, sketch) as may_link takes them, where sets are small and buckets hold many strangers; without them grams
-    must be sorted uint64 in binary.
+    bands: (key, id[, n]), an id in each of its buckets, n the size of its set. make_sets(ids) returns the exact sets (id, grams) of a frame of ids.
+    sketches: where sets are small and buckets hold many strangers, a function that makes (id, sketch), as may_link takes them, of sets;
+    without it grams must be sorted uint64 in binary.
     """
-    spread = bands.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.count("*").alias("n")).where("lo < hi").select("key", "n")
+    sized = "n" in bands.columns
+    spread = bands.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.count("*").alias("met_in")).where("lo < hi").select("key", "met_in")
     members = scratch.store(bands.join(spread, "key"), "members")
-    central = members.groupBy("id").agg(F.sum("n").alias("met"))
-    best = F.max(F.struct("met", F.xxhash64("id").alias("lot"), "id"))
-    reps = scratch.store(members.join(central, "id").groupBy("key").agg(best["id"].alias("rep")), "reps")
-    members = members.select("key", "id").distinct()
-    to_rep = members.join(reps, "key").where("id <> rep").select("key", "id", "rep", F.least("id", "rep").alias("a"), F.greatest("id", "rep").alias("b"))
-    pairs = to_rep.select("a", "b").distinct()
-    if sketches is not None:
-        met = pairs.join(sketches.select(F.col("id").alias("a"), F.col("sketch").alias("x")), "a").join(sketches.select(F.col("id").alias("b"), F.col("sketch").alias("y")), "b")
-        pairs = met.where(may_link(F.col("x"), F.col("y"), threshold)).select("a", "b")
+    central = members.groupBy("id").agg(F.sum("met_in").alias("met"))
+    best = F.max(F.struct("met", F.xxhash64("id").alias("lot"), "id", *(["n"] if sized else [])))
+    reps = members.join(central, "id").groupBy("key").agg(best.alias("best")).select("key", F.col("best.id").alias("rep"), *([F.col("best.n").alias("rep_n")] if sized else []))
+    reps = scratch.store(reps, "reps")
+    members = members.select("key", "id", *(["n"] if sized else [])).distinct()
+    to_rep = members.join(reps, "key").where("id <> rep").withColumns({"a": F.least("id", "rep"), "b": F.greatest("id", "rep")})
+    # Sets whose sizes differ too much can't be linked.
+    pairs = (to_rep.where(F.least("n", "rep_n") >= threshold * F.greatest("n", "rep_n") - 1e-6) if sized else to_rep).select("a", "b").distinct()
     pairs = scratch.store(pairs, "pairs")
     ids = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
     sets = scratch.store(make_sets(scratch.store(ids, "ids")), "sets")
@@ -200,13 +200,15 @@ def cluster(bands: DataFrame, make_sets, scratch: Scratch, threshold: float, sim
         stars = scratch.store(opened(to_rep.join(scored, ["a", "b"], "left").select("key", "id", "rep", (1 - F.col("similarity")).alias("away"))), "stars")
     if stars.where("open").isEmpty():
         return found
-    rest = rest_by_difference(stars, sets, scratch, threshold) if sketches is None else rest_by_bucket(stars, sketches, threshold)
+    if sketches is not None:  # members whose size kept them out of all pairs have no set yet
+        opened_ids = stars.join(stars.where("open").select("key").distinct(), "key").select("id").distinct()
+        lacking = opened_ids.join(sets.select("id"), "id", "left_anti")
+        sets = sets.unionByName(scratch.store(make_sets(scratch.store(lacking, "lacking")), "more_sets"))
+        known = scratch.store(sketches(sets.join(opened_ids, "id", "left_semi")), "sketches")
+    rest = rest_by_difference(stars, sets, scratch, threshold) if sketches is None else rest_by_bucket(stars, known, threshold)
     rest = scratch.store(rest.join(scored.select("a", "b"), ["a", "b"], "left_anti"), "rest")
     if rest.isEmpty():
         return found
-    if sketches is not None:  # strangers to their representatives have no set yet
-        lacking = rest.select(F.col("a").alias("id")).unionByName(rest.select(F.col("b").alias("id"))).distinct().join(sets.select("id"), "id", "left_anti")
-        sets = sets.unionByName(scratch.store(make_sets(scratch.store(lacking, "lacking")), "more_sets"))
     with small_batches(rest.sparkSession):
         more = scratch.store(verify(rest, sets, similarities).where(F.col("similarity") >= threshold).select("a", "b"), "more")
     if more.isEmpty():

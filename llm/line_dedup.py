@@ -4,12 +4,14 @@ Items are the distinct lines that hold a word. A line's set is its runs of
 five characters (a shorter line is one run). One pass of one-permutation MinHash
 (empty bins are filled from full ones by a fixed hash sequence) gives the
 signature; 14 bands of 4 find lines of similarity 0.8 with probability 0.999.
+Band keys travel packed, many to a row, and only keys that several lines share become rows.
 Links are verified by exact Jaccard similarity, and of each component the
 first line by (document, line number) stays, in the whole corpus.
 
 Lines without a word always stay. Rows: null texts have one empty line; a null
-id is returned unchanged; rows that repeat an id are cut by the line numbers of that id, which for
-repeated rows is the same cut; empty tables give no rows.
+id is returned unchanged; rows that repeat an id with other text are cut each by its own lines, and a line at the same
+place of equal rows is one line; ids have to be numbers of 64 bits; a very long text is a slice of its own; other columns are not read;
+empty tables give no rows.
 """
 
 from __future__ import annotations
@@ -25,11 +27,15 @@ from pyspark.sql import functions as F
 
 from . import textkernel as K
 from .cluster import cluster
-from .common import Scratch, ship
+from .common import Scratch, ship, small_batches
 from .near_dedup import band_keys
+from .token_store import Growing, WordTable
 
 CHARS, THRESHOLD = 5, 0.8
 BINS, BANDS, ROWS = 64, 14, 4
+#: Lines that are sorted at once, the bits of a run's value, and text bytes for each part of the band keys.
+LINES, PART_BYTES = 4096, 40_000_000
+_VALUE = np.uint64(2**46 - 1)
 
 
 def line_table(part: pa.RecordBatch) -> tuple[pa.Array, np.ndarray, np.ndarray, np.ndarray]:
@@ -70,37 +76,49 @@ def char_grams(lines: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return row, values
 
 
-def one_permutation(row: np.ndarray, grams: np.ndarray, n: int) -> np.ndarray:
-    """MinHash signatures (n x BINS); an empty bin takes the value of a full bin, chosen by a fixed sequence for each bin."""
+def profile(row: np.ndarray, grams: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct runs of n lines, ordered by line and bin: line, bin, and the run's value in the bin (46 bits of its hash)."""
+    parts = []
+    order = np.argsort(row, kind="stable") if len(row) and (row[1:] < row[:-1]).any() else None
+    if order is not None:
+        row, grams = row[order], grams[order]
+    for lo in range(0, n, LINES):  # a block's lines and bins fit in 18 bits beside the value: one sort of plain numbers
+        a, z = np.searchsorted(row, (lo, lo + LINES))
+        slot = (row[a:z] - lo).astype(np.uint64) << np.uint64(6) | grams[a:z] >> np.uint64(58)
+        key = K.distinct(slot << np.uint64(46) | grams[a:z] & _VALUE)
+        parts.append(((key >> np.uint64(52)).astype(np.int64) + lo, (key >> np.uint64(46) & np.uint64(63)).astype(np.int64), key & _VALUE))
+    return tuple(np.concatenate(x) for x in zip(*parts, strict=True)) if parts else (np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64))
+
+
+def one_permutation(row: np.ndarray, bin_: np.ndarray, value: np.ndarray, n: int) -> np.ndarray:
+    """MinHash signatures (n x BINS) of profiles; an empty bin takes the value of a full bin, chosen by a fixed sequence for each bin."""
     none = np.uint64(2**64 - 1)
+    slot = row * BINS + bin_
+    first = np.flatnonzero(np.concatenate([[True], slot[1:] != slot[:-1]])) if len(slot) else np.zeros(0, np.int64)
     sign = np.full(n * BINS, none)
-    np.minimum.at(sign, row * BINS + (grams >> np.uint64(58)).astype(np.int64), grams)
+    sign[slot[first]] = value[first] | bin_[first].astype(np.uint64) << np.uint64(58)  # values ascend in a bin
     sign = sign.reshape(n, BINS)
+    r, c = np.nonzero((sign == none) & (sign != none).any(axis=1)[:, None])
     own, turn = sign.copy(), 0
-    full = (own != none).any(axis=1)
-    while True:
-        r, c = np.nonzero((sign == none) & full[:, None])
-        if not len(r):
-            return sign
+    while len(r):
         turn += 1
         source = (K.mix(c.astype(np.uint64) * np.uint64(1000) + np.uint64(turn)) % np.uint64(BINS)).astype(np.int64)
-        sign[r, c] = own[r, source]
+        found = own[r, source]
+        sign[r, c] = found
+        open_ = found == none
+        r, c = r[open_], c[open_]
+    return sign
 
 
-def parities(row: np.ndarray, grams: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Sketches of n lines, flat, and where each begins: its number of distinct runs, then parities of hashed runs.
+def parities(row: np.ndarray, value: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sketches of n lines from profiles, flat, and where each begins: its number of distinct runs, then parities of hashed runs.
 
     The number of bits is the power of two from twice to four times that of runs, within 128 and 8,192.
     """
-    order = np.lexsort((grams, row))
-    row, grams = row[order], grams[order]
-    new = np.ones(len(row), bool)
-    new[1:] = (row[1:] != row[:-1]) | (grams[1:] != grams[:-1])
-    row, grams = row[new], grams[new]
     count = np.bincount(row, minlength=n)
     width = 2 ** np.clip(np.ceil(np.log2(np.maximum(count, 1))).astype(np.int64) + 1, 7, 13)
     first = np.concatenate([[0], np.cumsum(width)])
-    at = first[row] + (grams & (width[row] - 1).astype(np.uint64)).astype(np.int64)
+    at = first[row] + (value & (width[row] - 1).astype(np.uint64)).astype(np.int64)
     bits = (np.bincount(at, minlength=first[-1]) & 1).astype(np.uint8)
     offsets = np.concatenate([[0], np.cumsum(width // 64 + 1)])
     out = np.zeros(offsets[-1], np.int64)
@@ -110,61 +128,124 @@ def parities(row: np.ndarray, grams: np.ndarray, n: int) -> tuple[np.ndarray, np
     return out, offsets
 
 
-def _at(mask: np.ndarray, values: np.ndarray) -> np.ndarray:
-    """The values at the places of the mask, 0 elsewhere."""
-    out = np.zeros(len(mask), np.int64)
-    out[mask] = values
-    return out
+def keyed(docs: DataFrame) -> DataFrame:
+    """Rows of one id are told apart by a hash of their text."""
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("key"))
+
 
+def scan_lines(docs: DataFrame, parts: int) -> DataFrame:
+    """Two kinds of rows, packed so that a line costs bytes and no rows.
 
-def line_bands(docs: DataFrame) -> DataFrame:
-    """(doc_id, line_no, id, bands, sketch) of the lines with a word; bands and sketch only on a line's first mention in a slice."""
+    part null: a document (doc_id, key) with numbers (int32) and ids (int64) of its lines that hold a word. part 0 to parts - 1: the band keys that
+    hash to the part, with ids and sizes of their lines; a slice names a line once.
+    """
     ship(docs.sparkSession)
+    none = pa.nulls
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = ["doc_id", "key", "part", "numbers", "ids", "keys", "sizes"]
         for batch in batches:
-            for part in K.slices(batch, limit=1_000_000):
+            for part in K.slices(batch, limit=2_000_000):
                 lines, row, number, inked = line_table(part)
                 at = np.flatnonzero(inked)
-                lines = lines.take(pa.array(at))
-                ids = line_ids(lines)
+                ids = line_ids(lines)[at]
+                cuts = np.searchsorted(row[at], np.arange(part.num_rows + 1)).tolist()
+                number = number[at].astype(np.int32)
+                pack = lambda x: pa.array([x[a:z].tobytes() for a, z in zip(cuts[:-1], cuts[1:], strict=True)], pa.binary())
+                k = part.num_rows
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), none(k, pa.int32()), pack(number), pack(ids), none(k, pa.binary()), none(k, pa.binary())], names=names)
                 _, one = np.unique(ids, return_index=True)
-                fresh = np.zeros(len(ids), bool)
-                fresh[one] = True
-                grow, grams = char_grams(lines.filter(pa.array(fresh)))
-                keys = band_keys(one_permutation(grow, grams, int(fresh.sum())), BANDS, ROWS)
-                sketch, begins = parities(grow, grams, int(fresh.sum()))
-                offsets, ends = (np.concatenate([[0], np.cumsum(x)]).astype(np.int32) for x in (fresh * BANDS, _at(fresh, np.diff(begins))))
-                doc = part.column(0).take(pa.array(row[at]))
-                yield pa.RecordBatch.from_arrays([doc, pa.array(number[at].astype(np.int32)), pa.array(ids), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys.ravel())), pa.ListArray.from_arrays(pa.array(ends), pa.array(sketch))], names=["doc_id", "line_no", "id", "bands", "sketch"])
+                if not len(one):
+                    continue
+                profile_ = profile(*char_grams(lines.take(pa.array(at[one]))), len(one))
+                keys = band_keys(one_permutation(*profile_, len(one)), BANDS, ROWS).ravel()
+                of, size = np.repeat(ids[one], BANDS), np.repeat(np.bincount(profile_[0], minlength=len(one)).astype(np.int32), BANDS)
+                place = (K.mix(keys.view(np.uint64)) % np.uint64(parts)).astype(np.int64)
+                order = np.argsort(place, kind="stable")
+                ends = np.searchsorted(place[order], np.arange(parts + 1)).tolist()
+                held = [p for p in range(parts) if ends[p] < ends[p + 1]]
+                keys, of, size = keys[order], of[order], size[order]
+                cut = lambda x: pa.array([x[ends[p] : ends[p + 1]].tobytes() for p in held], pa.binary())
+                k = len(held)
+                yield pa.RecordBatch.from_arrays([none(k, pa.int64()), none(k, pa.int64()), pa.array(held, pa.int32()), none(k, pa.binary()), cut(of), cut(keys), cut(size)], names=names)
+
+    return keyed(docs).where("doc_id is not null").mapInArrow(run, "doc_id long, key long, part int, numbers binary, ids binary, keys binary, sizes binary")
+
+
+def shared_bands(scanned: DataFrame, parts: int) -> DataFrame:
+    """(key, id, n) of the bands that several lines share. A task remembers the first line of each key, whatever the number of lines that follow."""
+    ship(scanned.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table, known, first, told = WordTable(16), Growing(np.uint64), Growing(np.int64), Growing(np.int32)
+        met = Growing(bool)
+        for batch in batches:
+            keys, ids, sizes = (np.concatenate([np.frombuffer(x.as_buffer(), kind) for x in batch.column(i)]) for i, kind in ((0, np.uint64), (1, np.int64), (2, np.int32)))
+            order = np.argsort(keys, kind="stable")
+            keys, ids, sizes = keys[order], ids[order], sizes[order]
+            new, at = np.unique(keys, return_index=True)
+            fresh = table.find(new) < 0
+            if 2 * (known.n + int(fresh.sum())) > len(table.keys):
+                table = WordTable(int(4 * (known.n + int(fresh.sum()))).bit_length())
+                table.add(known.data[: known.n], 0)
+            table.add(new[fresh], known.n)
+            for store, values in ((known, new[fresh]), (first, ids[at[fresh]]), (told, sizes[at[fresh]]), (met, np.zeros(int(fresh.sum()), bool))):
+                store.extend(values)
+            entry = table.find(keys)
+            other = ids != first.data[entry]
+            late = np.unique(entry[other])
+            late = late[~met.data[late]]  # their first lines are named now
+            met.data[late] = True
+            cols = [np.concatenate([x[other], y.data[late]]) for x, y in ((keys, known), (ids, first), (sizes, told))]
+            yield pa.RecordBatch.from_arrays([pa.array(cols[0].view(np.int64)), pa.array(cols[1]), pa.array(cols[2])], names=["key", "id", "n"])
+
+    blobs = scanned.where("part is not null").select("part", "keys", "ids", "sizes").repartition(parts, "part").select("keys", "ids", "sizes")
+    return blobs.mapInArrow(run, "key long, id long, n int")
+
+
+def sketches_of(sets: DataFrame) -> DataFrame:
+    """(id, sketch) of lines (id, grams), as cluster.may_link takes them."""
+    ship(sets.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in K.slices(batch, "grams", limit=1_000_000):
+                row, _, value = profile(*char_grams(part.column(1).cast(pa.large_string())), part.num_rows)
+                sketch, begins = parities(row, value, part.num_rows)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.ListArray.from_arrays(pa.array(begins.astype(np.int32)), pa.array(sketch))], names=["id", "sketch"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null").mapInArrow(run, "doc_id long, line_no int, id long, bands array<long>, sketch array<long>")
+    return sets.select("id", "grams").mapInArrow(run, "id long, sketch array<long>")
 
 
 def line_similarities(left: pa.Array, right: pa.Array) -> np.ndarray:
     """Exact Jaccard similarity of two columns of lines, row by row; a slice holds a few MB of text or one row."""
     size = (pc.binary_length(left).to_numpy(zero_copy_only=False) + pc.binary_length(right).to_numpy(zero_copy_only=False)).astype(np.int64)
-    block = np.cumsum(size) // 2_000_000
+    block = np.cumsum(size) // 1_000_000
     cuts = np.concatenate([[0], np.flatnonzero(np.diff(block)) + 1, [len(size)]]) if len(size) else np.zeros(1, np.int64)
     out = np.zeros(len(size))
     for a, z in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-        sides = [char_grams(x.slice(a, z - a)) for x in (left, right)]
-        row, gram = (np.concatenate(x) for x in zip(*sides, strict=True))
-        if not len(row):
-            continue
-        key = K.mix(gram + K.mix(row.astype(np.uint64) + np.uint64(1)))  # one number for a row's run: a single sort
-        order = np.argsort(key)
-        key = key[order]
-        starts = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-        right_side = order >= len(sides[0][0])
-        both = np.logical_or.reduceat(right_side, starts) & ~np.logical_and.reduceat(right_side, starts)
-        at = row[order[starts]]
-        out[a:z] = np.bincount(at[both], minlength=z - a) / np.maximum(np.bincount(at, minlength=z - a), 1)
+        # One number for a row's run, its last bit the side; equal runs of a row then stand side by side.
+        keys = []
+        for side, x in enumerate((left, right)):
+            row, gram = char_grams(x.slice(a, z - a))
+            keys.append((K.mix(gram + K.mix(row.astype(np.uint64) + np.uint64(1))) | np.uint64(1)) ^ np.uint64(1 - side))
+            if not side:
+                rows = [K.distinct_rows(row, keys[0], z - a)]
+            else:
+                rows.append(K.distinct_rows(row, keys[1], z - a))
+        common = K.distinct(np.concatenate([x[0] for x in rows]))
+        both = np.flatnonzero(common[1:] ^ common[:-1] == 1)
+        both = both[common[both] & np.uint64(1) == 0]
+        left_key, left_row = rows[0]
+        order = np.searchsorted(left_key, common[both])
+        shared = np.bincount(left_row[order], minlength=z - a)
+        total = np.bincount(left_row, minlength=z - a) + np.bincount(rows[1][1], minlength=z - a) - shared
+        out[a:z] = shared / np.maximum(total, 1)
     return out
 
 
 def line_texts(docs: DataFrame, lines: DataFrame, ids: DataFrame) -> DataFrame:
-    """(id, grams) of the lines named by ids, each the line itself, from its first coordinate: its runs are made where it is compared."""
+    """(id, grams) of the lines named by ids, each the line itself, from one of its coordinates: its runs are made where it is compared."""
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -173,38 +254,52 @@ def line_texts(docs: DataFrame, lines: DataFrame, ids: DataFrame) -> DataFrame:
                 texts, row, _, _ = line_table(part)
                 off, flat = part.column(2).offsets.to_numpy(), part.column(2).values.to_numpy(zero_copy_only=False)
                 base = np.searchsorted(row, np.arange(part.num_rows))
-                number, ends = flat[off[0] : off[-1]], np.append(base[1:], len(row))
-                fits = number < np.repeat(ends - base, np.diff(off))  # rows that share an id may differ in length
-                chosen = texts.take(pa.array((number + np.repeat(base, np.diff(off)))[fits]))
+                chosen = texts.take(pa.array(flat[off[0] : off[-1]] + np.repeat(base, np.diff(off))))
                 yield pa.RecordBatch.from_arrays([pa.array(line_ids(chosen)), chosen.cast(pa.string())], names=["id", "grams"])
 
-    where = lines.join(ids, "id").groupBy("id").agg(F.min(F.struct("doc_id", "line_no")).alias("at"))
-    wanted = where.groupBy("at.doc_id").agg(F.collect_list("at.line_no").alias("numbers"))
-    # rows that repeat a doc_id repeat its lines: one of each id is kept
-    found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").dropDuplicates(["doc_id"]) if _repeats(docs) else docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return found.join(wanted, "doc_id").mapInArrow(run, "id long, grams string")
+    where = lines.join(ids, "id").groupBy("id").agg(F.min(F.struct("doc_id", "line_no", "key")).alias("at"))
+    wanted = where.groupBy("at.doc_id", "at.key").agg(F.collect_list("at.line_no").alias("numbers"))
+    found = keyed(docs)
+    if not docs.groupBy("doc_id").count().where("count > 1").isEmpty():
+        found = found.dropDuplicates(["doc_id", "key"])
+    return found.join(wanted, ["doc_id", "key"]).select("doc_id", "text", "numbers").mapInArrow(run, "id long, grams string")
 
 
-def _repeats(docs: DataFrame) -> bool:
-    """Whether an id repeats; a count of ids only."""
-    return not docs.groupBy("doc_id").count().where("count > 1").isEmpty()
+def unpacked(scanned: DataFrame) -> DataFrame:
+    """(doc_id, key, line_no, id) of the lines in the documents' rows of scan_lines."""
+    ship(scanned.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            numbers = [np.frombuffer(x.as_buffer(), np.int32) for x in batch.column(2)]
+            ids = [np.frombuffer(x.as_buffer(), np.int64) for x in batch.column(3)]
+            at = pa.array(np.repeat(np.arange(batch.num_rows), [len(x) for x in ids]))
+            if len(at):
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(1).take(at), pa.array(np.concatenate(numbers)), pa.array(np.concatenate(ids))], names=["doc_id", "key", "line_no", "id"])
+
+    return scanned.where("part is null").select("doc_id", "key", "numbers", "ids").mapInArrow(run, "doc_id long, key long, line_no int, id long")
 
 
 def dedup_lines(docs: DataFrame, scratch: Scratch, threshold: float = THRESHOLD, with_text: bool = False) -> DataFrame:
     """(doc_id, n_lines, n_removed, kept_sha256[, kept]) for every document."""
     ship(docs.sparkSession)
-    marked = scratch.store(line_bands(docs), "lines")
-    lines = marked.select("doc_id", "line_no", "id")
-    bands = marked.select(F.explode("bands").alias("key"), "id")
-    sketches = marked.where(F.size("sketch") > 0).groupBy("id").agg(F.any_value("sketch").alias("sketch"))
-    found = cluster(bands, lambda ids: line_texts(docs, lines, ids), scratch, threshold, line_similarities, sketches)
+    n_bytes = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    parts = max(64, -(-n_bytes // PART_BYTES))
+    scanned = scratch.store(scan_lines(docs, parts), "scanned")
+    lines = unpacked(scanned)
+    with small_batches(docs.sparkSession, 200):
+        bands = scratch.store(shared_bands(scanned, parts).distinct(), "bands")
+    found = cluster(bands, lambda ids: line_texts(docs, lines, ids), scratch, threshold, line_similarities, sketches_of)
     scratch.free()
-    grouped = lines.join(found, "id", "left").select("doc_id", "line_no", F.coalesce("component", "id").alias("component"))
-    heads = grouped.groupBy("component").agg(F.min(F.struct("doc_id", "line_no")).alias("head"), F.count("*").alias("n")).where("n > 1").select("component", "head")
+    # A line goes if its component, or the line itself, has an earlier place. Lines met once and linked to none stay out of the shuffle of places.
+    grouped = lines.join(found, "id", "left").select("doc_id", "key", "line_no", F.coalesce("component", "id").alias("component"))
+    heads = grouped.groupBy("component").agg(F.min(F.struct("doc_id", "line_no", "key")).alias("head"), F.count("*").alias("n")).where("n > 1").select("component", "head")
     heads = scratch.store(heads, "heads")
-    gone = grouped.join(heads, "component").where(F.struct("doc_id", "line_no") != F.col("head")).groupBy("doc_id").agg(F.collect_set("line_no").alias("gone"))
+    place = F.struct("doc_id", "line_no", "key")
+    later = (F.col("doc_id") != F.col("head.doc_id")) | (F.col("line_no") != F.col("head.line_no"))
+    gone = grouped.join(heads, "component").where(later & (place != F.col("head"))).groupBy("doc_id", "key").agg(F.collect_set("line_no").alias("gone"))
     gone = scratch.store(gone, "gone")
-    scratch.drop("lines", "heads", "members", "sets", "scored")
+    scratch.drop("scanned", "bands", "heads", "members", "sets", "scored")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -223,5 +318,5 @@ def dedup_lines(docs: DataFrame, scratch: Scratch, threshold: float = THRESHOLD,
                 cols = [part.column(0), pa.array(total, pa.int64()), pa.array(removed, pa.int64()), pa.array(digest, pa.string()), pa.array(kept, pa.string())]
                 yield pa.RecordBatch.from_arrays(cols[: 4 + with_text], names=["doc_id", "n_lines", "n_removed", "kept_sha256", "kept"][: 4 + with_text])
 
-    joined = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(gone, "doc_id", "left")
+    joined = keyed(docs).join(gone, ["doc_id", "key"], "left")
     return joined.select("doc_id", "text", "gone").mapInArrow(run, "doc_id long, n_lines long, n_removed long, kept_sha256 string" + ", kept string" * with_text)

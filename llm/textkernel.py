@@ -111,13 +111,17 @@ def word_hashes(b: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarr
 
 
 def gram_hashes(words: np.ndarray, n: int, seed: int) -> np.ndarray:
-    """Hashes of all runs of n words of the flat word list (rows are not told apart here)."""
+    """Hashes of all runs of n words of the flat word list (rows are not told apart here); made block by block, inside the cache."""
     if len(words) < n:
         return np.zeros(0, U)
-    r, out = stream(n, seed), np.zeros(len(words) - n + 1, U)
-    for j in range(n):
-        out += words[j : j + len(out)] * r[j]
-    return mix(out)
+    r, out = stream(n, seed), np.empty(len(words) - n + 1, U)
+    for lo in range(0, len(out), 1 << 15):
+        part = out[lo : lo + (1 << 15)]
+        np.multiply(words[lo : lo + len(part)], r[0], out=part)
+        for j in range(1, n):
+            part += words[lo + j : lo + j + len(part)] * r[j]
+        part[:] = mix(part)
+    return out
 
 
 def valid_starts(first: np.ndarray, n: int) -> np.ndarray:
@@ -136,6 +140,14 @@ def distinct(x: np.ndarray) -> np.ndarray:
     return x[np.concatenate([[True], x[1:] != x[:-1]])] if len(x) else x
 
 
+def distinct_rows(row: np.ndarray, keys: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys, ascending, with the row of each; a key belongs to one row."""
+    order = np.argsort(keys)
+    keys, row = keys[order], row[order]
+    new = np.concatenate([[True], keys[1:] != keys[:-1]]) if len(keys) else np.zeros(0, bool)
+    return keys[new], row[new]
+
+
 def row_of(first: np.ndarray) -> np.ndarray:
     """The row of each item of a flat list."""
     return np.repeat(np.arange(len(first) - 1), np.diff(first))
