@@ -36,7 +36,7 @@ from .common import ship
 MAX_ROWS, TRAIN_BYTES = 3000, 12_000_000
 WINDOW, STRIDE = 32, 16
 WORD_BITS, CHAR_BITS, WORD_DIM, CHAR_DIM, HIDDEN, NGRAM = 15, 15, 6, 6, 8, 4
-EPOCHS, BATCH, RATE, MIN_STEPS, POOL = 7, 128, 0.01, 100, 5
+EPOCHS, MAX_EPOCHS, BATCH, RATE, MIN_STEPS, POOL = 7, 60, 128, 0.01, 100, 5
 LOG_ODDS_SCALE = 0.5
 #: Rows at which a log-odds counts by half; fewer shrink it towards 0.
 EVIDENCE = 4.0
@@ -310,7 +310,7 @@ def train(texts: list[str], toxic: np.ndarray, seed: int = 5) -> Network:
     pool = np.union1d(rank[place < POOL - 1], rng.permutation(len(row))[: len(toxic)])
     ids, row = ids[pool], row[pool]
     sides = [np.flatnonzero(fold[row] == k) for k in range(folds)]
-    epochs = max(EPOCHS, -(-MIN_STEPS * BATCH // len(toxic)))
+    epochs = min(MAX_EPOCHS, max(EPOCHS, -(-MIN_STEPS * BATCH // len(toxic))))
     for _ in range(epochs):
         for k, at in enumerate(sides):
             if not len(at):
