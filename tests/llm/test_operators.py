@@ -101,7 +101,7 @@ def test_tokens(spark, docs, tmp_path):
     assert got == {i: len(byte.encode(t or "", add_special_tokens=False)) for i, t in weird}
     write_ids(d, f"file://{tmp_path}/ids", P_.path("word_bpe_49k.json"))
     start = 0
-    for r, (i, t) in zip(read_index(spark, f"file://{tmp_path}/ids").orderBy("doc_id").collect(), weird, strict=True):
+    for r, (i, t) in zip(read_index(spark, f"file://{tmp_path}/ids", Scratch(spark, "ids")).orderBy("doc_id").collect(), weird, strict=True):
         ids = [*word.encode(t or "", add_special_tokens=False).ids, 1]
         assert (r["doc_id"], r["start"], r["n_tokens"], r["ids_crc32"]) == (i, start, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes()))
         start += len(ids)
@@ -158,7 +158,7 @@ def test_cluster_loses_no_link_of_one_bucket(spark, sketched):
     flat, at = parities(rows, grams, len(ids))
     sketches = spark.createDataFrame([(i, flat[a:z].tolist()) for i, a, z in zip(ids, at[:-1], at[1:], strict=True)], "id long, sketch array<long>") if sketched else None
     bands = spark.createDataFrame([(1, i) for i in ids], "key long, id long")
-    got = {i: i for i in ids} | {r["id"]: r["component"] for r in cluster(bands, lambda wanted: table.join(wanted, "id"), Scratch(spark, "t"), 0.8, sketches=sketches).collect()}
+    got = {i: i for i in ids} | {r["id"]: r["component"] for r in cluster(bands, lambda wanted: table.join(wanted, "id"), Scratch(spark, "t"), 0.8, sketches=(lambda sets: sketches) if sketched else None).collect()}
     assert len(set(want.values())) > 2 and got == want
 
 
@@ -185,10 +185,12 @@ def test_cutoffs_count_every_labelled_row(spark):
 
     over = (F.col("id") < 2870) | (F.col("id") >= 600_000)
     zeros = [F.lit(0).cast("long").alias(c) for c in ("n_dup_lines", "n_repeat_words")]
-    counts = spark.range(600_100).select(F.col("id").alias("doc_id"), F.lit("en").alias("stratum"), F.lit(100).alias("n_words"), F.lit(500).alias("word_chars"), F.when(over, 500).otherwise(0).alias("n_symbols"), *zeros, F.lit(5).alias("n_lines"), F.lit(False).alias("base_failed"))
-    labels = spark.range(600_100).select(F.col("id").alias("doc_id"), (F.col("id") < 600_000).cast("int").alias("quality"))
-    got = [tuple(r) for r in certified_cutoffs(counts, labels).collect()]
-    assert got == [("en", "symbol_share", SIGNALS["symbol_share"][0])]
+    counts = spark.range(700_000).select(F.col("id").alias("doc_id"), F.lit("en").alias("stratum"), F.lit(100).alias("n_words"), F.lit(500).alias("word_chars"), F.when(over, 500).otherwise(0).alias("n_symbols"), *zeros, F.lit(5).alias("n_lines"), F.lit(False).alias("base_failed"))
+    labels = spark.range(700_000).select(F.col("id").alias("doc_id"), (F.col("id") < 600_000).cast("int").alias("quality"))
+    got = [tuple(r) for r in certified_cutoffs(counts, labels, alpha=0.005).collect()]
+    assert got == [("en", 600_000, 2870, 100_000, SIGNALS["symbol_share"][0], None, None, None)]
+    part = F.col("doc_id") % 3 == 0  # a third of the labels: 957 of 200,000 don't certify
+    assert certified_cutoffs(counts, labels.where(part), alpha=0.005).isEmpty()
 
 
 def test_near_copies_meet_though_one_repeats_passages(spark):
