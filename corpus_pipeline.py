@@ -3,6 +3,10 @@
 toxicity -> MinHash near-dedup -> benchmark decontamination -> mixing sources
 to target weights -> token-id output. All stages but the last return the
 columns of ``documents``. A stage's scratch tables go when the next one begins.
+
+Rows, in every stage: null ids and null or empty texts stay (mixing never takes a text without words); repeated rows are
+judged alike (near-dedup takes an id for one document); very long texts are read whole; columns of any other name pass
+through; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -65,7 +69,7 @@ STAGES = [
     ("token_id_output", store_tokens),
 ]
 
-#: SQL can express neither the network nor the tokenizer; tests cover the operators on small fixtures, not the chain.
+#: SQL can express neither the network nor the tokenizer; tests/llm/test_whole.py runs the chain, stage by stage, on planted documents.
 ORACLE_SQL = None
 
 
