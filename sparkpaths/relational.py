@@ -409,10 +409,10 @@ def sort_distances(spark, sf_dir):
 
 
 def _reach_sets(op: str, sql: str) -> None:
-    side = lambda s: f"SELECT id FROM {far('tg8', s)} WHERE dist <= 30"
+    side = lambda s: f"SELECT id FROM {far('tg6', s)} WHERE dist <= 300"
 
     def run(spark, sf_dir):
-        d = reached(spark, sf_dir, "tg8", 0, 2).where("dist <= 30")
+        d = reached(spark, sf_dir, "tg6", 0, 2).where("dist <= 300")
         one, two = (d.where(F.col("sid") == s).select("id") for s in (0, 2))
         return {"set_union_all": one.unionAll, "set_union": lambda x: one.union(x).distinct(), "set_intersect": one.intersect, "set_except": one.subtract, "set_except_all": lambda x: one.unionAll(one).exceptAll(x)}[op](two)
 
