@@ -218,29 +218,25 @@ def sketches_of(sets: DataFrame) -> DataFrame:
 
 
 def line_similarities(left: pa.Array, right: pa.Array) -> np.ndarray:
-    """Exact Jaccard similarity of two columns of lines, row by row; a slice holds a few MB of text or one row."""
+    """Exact Jaccard similarity of two columns of lines, row by row; a slice holds a few MB of text or one row.
+
+    Runs are told apart by their hashes, of which a batch of 500 rows leaves 54 bits.
+    """
     size = (pc.binary_length(left).to_numpy(zero_copy_only=False) + pc.binary_length(right).to_numpy(zero_copy_only=False)).astype(np.int64)
     block = np.cumsum(size) // 1_000_000
     cuts = np.concatenate([[0], np.flatnonzero(np.diff(block)) + 1, [len(size)]]) if len(size) else np.zeros(1, np.int64)
     out = np.zeros(len(size))
     for a, z in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-        # One number for a row's run, its last bit the side; equal runs of a row then stand side by side.
+        # A number for each run: its row on top, its hash, and the side as last bit. One sort puts equal runs of a row side by side.
+        top = max(1, (z - a - 1).bit_length())
         keys = []
         for side, x in enumerate((left, right)):
             row, gram = char_grams(x.slice(a, z - a))
-            keys.append((K.mix(gram + K.mix(row.astype(np.uint64) + np.uint64(1))) | np.uint64(1)) ^ np.uint64(1 - side))
-            if not side:
-                rows = [K.distinct_rows(row, keys[0], z - a)]
-            else:
-                rows.append(K.distinct_rows(row, keys[1], z - a))
-        common = K.distinct(np.concatenate([x[0] for x in rows]))
-        both = np.flatnonzero(common[1:] ^ common[:-1] == 1)
-        both = both[common[both] & np.uint64(1) == 0]
-        left_key, left_row = rows[0]
-        order = np.searchsorted(left_key, common[both])
-        shared = np.bincount(left_row[order], minlength=z - a)
-        total = np.bincount(left_row, minlength=z - a) + np.bincount(rows[1][1], minlength=z - a) - shared
-        out[a:z] = shared / np.maximum(total, 1)
+            keys.append(row.astype(np.uint64) << np.uint64(64 - top) | gram >> np.uint64(top + 1) << np.uint64(1) | np.uint64(side))
+        runs = K.distinct(np.concatenate(keys))
+        row = (runs >> np.uint64(64 - top)).astype(np.int64)
+        shared = np.bincount(row[1:][runs[1:] ^ runs[:-1] == 1], minlength=z - a)
+        out[a:z] = shared / np.maximum(np.bincount(row, minlength=z - a) - shared, 1)
     return out
 
 

@@ -3,6 +3,7 @@
 import hashlib
 import re
 
+import pyarrow as pa
 import pytest
 
 from llm.common import Scratch
@@ -236,3 +237,18 @@ def test_decontaminate_literal_copies(spark):
     d = spark.createDataFrame([(1, "see 12 + 7 - 3 = 16 , 5 * 8 = 40 there"), (2, "see 12 + 7 - 3 = 16 , 5 * 9 = 45 there"), (3, "please define osmosis briefly now"), (4, items[2][1].lower()), (5, P)], "doc_id long, text string")
     got = {r["doc_id"]: (r["contaminated"], r["items"]) for r in decontaminate(d, bench, Scratch(spark, "t")).collect()}
     assert got == {1: (True, [1]), 2: (False, []), 3: (True, [2]), 4: (True, [3]), 5: (False, [])}
+
+
+def test_line_similarities_equal_sets():
+    from llm.line_dedup import line_similarities
+
+    left = ["", "abc", "abcde", "x" * 40, "the quick brown fox jumps", "Straße über ñandú 漢字漢字漢字", "ab" * 700_000, "one two three " * 50]
+    right = ["", "abc", "abcdef", "x" * 41, "the quick brown fox jumped", "Straße uber ñandú 漢字漢字", "ab" * 600_000 + "c", "one two three four " * 50]
+
+    def runs(x):
+        return {x[i : i + 5] for i in range(max(len(x) - 4, 1))} if x else set()
+
+    wanted = [len(runs(a) & runs(b)) / max(len(runs(a) | runs(b)), 1) for a, b in zip(left, right, strict=True)]
+    got = line_similarities(pa.array(left, pa.large_string()), pa.array(right, pa.large_string()))
+    assert got.tolist() == wanted
+    assert line_similarities(pa.array([left[4]], pa.large_string()), pa.array([right[4]], pa.large_string())).tolist() == [wanted[4]]
