@@ -92,3 +92,35 @@ def test_experiments_cover_all_graphs_and_widths(spark, tmp_path):
     assert max(r["arcs"] for r in rows) > 5900  # both directions of nearly all of the 3,000 rows
     got = {(r["graph"], r["delta"]) for r in X.delta_sweep(spark, str(tmp_path)).collect()}
     assert got == {(g, float(d)) for g in ("random_dense", "random_sparse", "skewed_sparse", "grid_square") for d in (10, 50, 100, 300, 600, 2000)}
+
+
+def every_shortest_path(edges, s):
+    """All shortest paths from s, by node, found by trying every simple path."""
+    near = {}
+    for a, b, w in edges:
+        near.setdefault(a, []).append((b, w))
+        near.setdefault(b, []).append((a, w))
+    best, todo = {}, [((s,), 0)]
+    while todo:
+        path, d = todo.pop()
+        known = best.setdefault(path[-1], (d, []))
+        if d < known[0]:
+            best[path[-1]] = (d, [path])
+        elif d == known[0]:
+            known[1].append(path)
+        todo += [((*path, v), d + w) for v, w in near[path[-1]] if v not in path]
+    return {v: paths for v, (_, paths) in best.items()}
+
+
+@pytest.mark.parametrize("edges", [EDGES, [(0, 1, 1), (0, 2, 1), (1, 3, 1), (2, 3, 1), (3, 4, 2), (1, 4, 3), (2, 5, 4), (4, 5, 1)]])
+def test_betweenness_equals_counted_paths(spark, edges):
+    arcs = tables.symmetrise(spark.createDataFrame(edges, "src long, dst long, w long"))
+    sources = [0, 3]
+    wanted = dict.fromkeys({v for a, b, _ in edges for v in (a, b)}, 0.0)
+    for s in sources:
+        for paths in every_shortest_path(edges, s).values():
+            for path in paths:
+                for v in path[1:-1]:
+                    wanted[v] += 1 / len(paths)
+    got = {r["id"]: r["betweenness"] for r in results.betweenness(arcs, sources).collect()}
+    assert {v: got.get(v, 0.0) for v in wanted} == pytest.approx(wanted)
