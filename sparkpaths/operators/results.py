@@ -61,9 +61,9 @@ def nearest(distances: DataFrame, k: int, condition=None) -> DataFrame:
     return (rows if condition is None else rows.where(condition)).orderBy("dist", "id").limit(k)
 
 
-def closeness(arcs: DataFrame, sources: list[int], delta: float, mode: Mode = DYNAMIC, parts: int = 8) -> DataFrame:
+def closeness(arcs: DataFrame, sources: list[int], delta: float, mode: Mode = DYNAMIC, parts: int = 8, **more) -> DataFrame:
     """(sid, reached, total, closeness) with the correction for nodes out of reach."""
-    d = delta_multi(arcs, sources, delta, mode, parts).distances
+    d = delta_multi(arcs, sources, delta, mode, parts, **more).distances
     n = F.count("*")
     r, s = F.count("dist"), F.sum("dist")
     return d.groupBy("sid").agg(r.alias("reached"), s.alias("total"), F.when(s > 0, (r - 1) / (n - 1) * (r - 1) / s).alias("closeness"))
@@ -73,9 +73,9 @@ def eccentricity(distances: DataFrame) -> DataFrame:
     return distances.groupBy("sid").agg(F.max("dist").alias("eccentricity"), F.max_by("id", F.struct("dist", -F.col("id"))).alias("farthest"))
 
 
-def distance_matrix(arcs: DataFrame, sources: list[int], targets: DataFrame, delta: float, mode: Mode = DYNAMIC, parts: int = 8) -> DataFrame:
+def distance_matrix(arcs: DataFrame, sources: list[int], targets: DataFrame, delta: float, mode: Mode = DYNAMIC, parts: int = 8, **more) -> DataFrame:
     """(sid, id, dist) of all pairs of a source and a target (id)."""
-    return delta_multi(arcs, sources, delta, mode, parts).distances.join(targets, "id", "left_semi").select("sid", "id", "dist")
+    return delta_multi(arcs, sources, delta, mode, parts, **more).distances.join(targets, "id", "left_semi").select("sid", "id", "dist")
 
 
 def hops(arcs: DataFrame, source: int, mode: Mode = DYNAMIC, parts: int = 8) -> DataFrame:
