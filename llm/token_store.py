@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import textkernel as K
-from .common import Scratch, ship
+from .common import Scratch, ship, small_batches
 
 #: Distinct words and token ids that a worker keeps; at either it starts anew.
 CACHE_WORDS, CACHE_IDS = 1_500_000, 12_000_000
@@ -31,6 +31,8 @@ CACHE_WORDS, CACHE_IDS = 1_500_000, 12_000_000
 STRIPE_BYTES, INDEX_ROWS = 64 << 20, 1000
 #: Words that are encoded as one text.
 TOGETHER = 50
+#: Rows that Python gets at once: a batch lies in the executor and in its worker, as texts and as ids.
+BATCH_ROWS = 500
 
 #: Bytes of lower-case Latin-1 letters after 0xC3, as UTF-8.
 _AFTER_C3 = np.zeros(256, bool)
@@ -242,18 +244,19 @@ def write_ids(docs: DataFrame, path: str, tokenizer_path: str, end_id: int = 1,
 
     order = [F.col(id_col).asc_nulls_first(), F.xxhash64(text_col)]
     ranged = docs.select(id_col, text_col).repartitionByRange(*order).sortWithinPartitions(*order)
-    (
-        ranged.mapInArrow(run, f"`{id_col}` {kind}, ordinal long, ids array<int>")
-        .write.mode("overwrite")
-        .option("compression", "zstd")
-        .option("maxRecordsPerFile", 0)  # one file for each range: ordinals count in it
-        .option("orc.stripe.size", STRIPE_BYTES)
-        .option("orc.create.index", "true")
-        .option("orc.row.index.stride", INDEX_ROWS)
-        .option("orc.bloom.filter.columns", id_col)
-        .option("orc.bloom.filter.fpp", "0.01")
-        .orc(path)
-    )
+    with small_batches(docs.sparkSession, BATCH_ROWS):
+        (
+            ranged.mapInArrow(run, f"`{id_col}` {kind}, ordinal long, ids array<int>")
+            .write.mode("overwrite")
+            .option("compression", "zstd")
+            .option("maxRecordsPerFile", 0)  # one file for each range: ordinals count in it
+            .option("orc.stripe.size", STRIPE_BYTES)
+            .option("orc.create.index", "true")
+            .option("orc.row.index.stride", INDEX_ROWS)
+            .option("orc.bloom.filter.columns", id_col)
+            .option("orc.bloom.filter.fpp", "0.01")
+            .orc(path)
+        )
 
 
 def read_index(spark: SparkSession, path: str, scratch: Scratch, id_col: str = "doc_id") -> DataFrame:
@@ -273,7 +276,8 @@ def read_index(spark: SparkSession, path: str, scratch: Scratch, id_col: str = "
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), pa.array(np.diff(off), pa.int64()), pa.array(crc, pa.int64())], names=[id_col, "part", "ordinal", "n_tokens", "ids_crc32"])
 
     part = F.regexp_extract(F.input_file_name(), r"part-(\d+)", 1).cast("int").alias("part")
-    sized = scratch.store(stored.select(id_col, part, "ordinal", "ids").mapInArrow(run, f"`{id_col}` {kind}, part int, ordinal long, n_tokens long, ids_crc32 long"), "index")
+    with small_batches(spark, BATCH_ROWS):
+        sized = scratch.store(stored.select(id_col, part, "ordinal", "ids").mapInArrow(run, f"`{id_col}` {kind}, part int, ordinal long, n_tokens long, ids_crc32 long"), "index")
     # Files are ranges in ascending order: offsets of files first (a row for each file), then a running sum inside each file.
     files = sized.groupBy("part").agg(F.sum("n_tokens").alias("total"))
     before = files.select(F.col("part").alias("p"), (F.sum("total").over(Window.orderBy("part")) - F.col("total")).alias("before"))

@@ -238,3 +238,15 @@ def test_stages_and_the_whole_chain(spark, corpus):
     tokenizer = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
     want = sorted(len(tokenizer.encode(r["text"], add_special_tokens=False).ids) + 1 for r in four.collect())
     assert sorted(r["n_tokens"] for r in P.run(spark, folder).collect()) == want
+
+
+def test_token_store_hands_python_few_rows_at_once(spark, tmp_path, monkeypatch):
+    from llm import token_store
+    from llm._tokenizer_assets import path
+
+    seen, make = [], token_store.small_batches
+    monkeypatch.setattr(token_store, "small_batches", lambda s, rows: seen.append(rows) or make(s, rows))
+    docs = spark.range(1200).selectExpr("id AS doc_id", "concat('word ', id) AS text")
+    token_store.write_ids(docs, str(tmp_path / "ids"), path("word_bpe_49k.json"))
+    got = token_store.read_index(spark, str(tmp_path / "ids"), token_store.Scratch(spark, "few")).orderBy("doc_id").collect()
+    assert [r["start"] for r in got] == [sum(r["n_tokens"] for r in got[:i]) for i in range(1200)] and seen and max(seen) <= 500
