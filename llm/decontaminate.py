@@ -48,10 +48,24 @@ def template(clean: Column) -> Column:
     return F.when(clean.rlike("[0-9]"), F.regexp_replace(out, NUM + r"(\s{1,3})(?:" + UNITS + r")(?!\S)", NUM + "$1" + UNIT)).otherwise(out)
 
 
-def window_hashes(words: Column, n: int) -> Column:
-    """Hash of each run of n words (none if there are fewer)."""
-    runs = F.transform(F.sequence(F.lit(1), F.size(words) - n + 1), lambda i: F.xxhash64(*[F.get(words, i + (j - 1)) for j in range(n)]))
-    return F.when(F.size(words) >= n, runs).otherwise(F.array().cast("array<long>"))
+def word_hashes(words: Column) -> Column:
+    return F.transform(words, lambda w: F.xxhash64(w))
+
+
+def window_rows(seen: DataFrame, n: int, kinds: list[bool]) -> DataFrame:
+    """(doc_id, text_hash, place, h, n, exact): a row for each window of n words, of the kinds (exact or not) asked for.
+
+    seen holds the word hashes of template and literal words, one array after the other (both), and how many come first (n_words). A row knows its
+    place only and hashes its window in generated code: a lambda over the array would be interpreted, word by word.
+    """
+    count = lambda size, kind: F.greatest(size - (n - 1), F.lit(0)) if kind in kinds else F.lit(0)
+    told = seen.withColumns({"own": count(F.col("n_words"), False), "more": count(F.size("both") - F.col("n_words"), True)})
+    total = F.col("own") + F.col("more")
+    rows = told.select("*", F.explode(F.when(total > 0, F.sequence(F.lit(0), total - 1))).alias("at"))
+    rows = rows.withColumn("exact", F.col("at") >= F.col("own"))
+    rows = rows.withColumn("place", F.when(F.col("exact"), F.col("at") - F.col("own")).otherwise(F.col("at")))
+    rows = rows.withColumn("first", F.when(F.col("exact"), F.col("place") + F.col("n_words")).otherwise(F.col("place")))
+    return rows.select("doc_id", "text_hash", "place", F.xxhash64(*[F.get("both", F.col("first") + j) for j in range(n)]).alias("h"), F.lit(n).alias("n"), "exact")
 
 
 def literal(clean: Column) -> Column:
@@ -71,10 +85,7 @@ def benchmark_windows(benchmark: DataFrame) -> DataFrame:
     kinds = kinds.withColumn("n", F.least(F.size("words"), F.lit(WINDOW)))
     cut = kinds.select("item_id", "exact", "n", F.explode(F.transform(F.sequence(F.lit(0), F.size("words") - F.col("n")), lambda i: F.struct(i.alias("i"), F.slice("words", i + 1, F.col("n")).alias("t"), F.slice("raw", i + 1, F.col("n")).alias("r")))).alias("x"))
     cut = cut.where(F.col("exact") | (F.size(slots(F.col("x.t"))) * 2 <= F.col("n")))
-    by_length = F.lit(None).cast("long")
-    for n in range(1, WINDOW + 1):
-        by_length = F.when(F.col("n") == n, F.xxhash64(*[F.get(F.col("x.t"), j) for j in range(n)])).otherwise(by_length)
-    return cut.select("item_id", "exact", "n", by_length.alias("h"), F.col("x.i").alias("item_place"), F.col("x.t").alias("item_template"), F.col("x.r").alias("item_raw"))
+    return cut.select("item_id", "exact", "n", F.xxhash64(word_hashes(F.col("x.t"))).alias("h"), F.col("x.i").alias("item_place"), F.col("x.t").alias("item_template"), F.col("x.r").alias("item_raw"))
 
 
 def consistent(item_template: Column, item_raw: Column, text_raw: Column) -> Column:
@@ -89,14 +100,16 @@ def find_contaminated(docs: DataFrame, benchmark: DataFrame, scratch: Scratch) -
     lengths = sorted((r["exact"], r["n"]) for r in windows.select("exact", "n").distinct().collect())  # at most 22 pairs
     known = scratch.store(windows.select("exact", "n", "h").distinct(), "known")
     keyed = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), cleaned(F.coalesce("text", F.lit(""))).alias("clean"))
-    seen = keyed.select("doc_id", "text_hash", words_of(template(F.col("clean"))).alias("words"), literal(F.col("clean")).alias("low"))
+    if not lengths:
+        return docs.limit(0).select("doc_id", F.lit(0).cast("long").alias("text_hash"), F.lit(0).cast("long").alias("n_windows"), F.array().cast("array<long>").alias("items"))
+    seen = keyed.select("doc_id", "text_hash", word_hashes(words_of(template(F.col("clean")))).alias("words"), word_hashes(literal(F.col("clean"))).alias("low"))
+    seen = seen.select("doc_id", "text_hash", F.size("words").alias("n_words"), F.concat("words", "low").alias("both"))
     hits = None
-    for exact, n in lengths:
-        own = known.where((F.col("n") == n) & (F.col("exact") == exact)).select("h")
-        part = seen.select("doc_id", "text_hash", F.posexplode(window_hashes(F.col("low" if exact else "words"), n)).alias("place", "h")).join(own, "h", "left_semi").select("doc_id", "text_hash", "place", "h", F.lit(n).alias("n"), F.lit(exact).alias("exact"))
+    for n in sorted({n for _, n in lengths}):  # both kinds of a length share a pass
+        own = known.where(F.col("n") == n).select("h", "exact")
+        part = window_rows(seen, n, [exact for exact, m in lengths if m == n]).join(own.select("h").distinct(), "h", "left_semi").join(own, ["h", "exact"], "left_semi")
+        part = part.select("doc_id", "text_hash", "place", "h", "n", "exact")
         hits = part if hits is None else hits.unionByName(part)
-    if hits is None:
-        return docs.limit(0).select("doc_id", F.lit(0).cast("long").alias("text_hash"), F.lit(0).cast("long").alias("n_windows"), F.array().cast("array<long>").alias("items"))
     hits = scratch.store(hits, "hits")
     per = hits.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("place", "h", "n", "exact")).alias("hits")).withColumnsRenamed({"doc_id": "d", "text_hash": "th"})
     again = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), "text").join(per, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("text_hash") == F.col("th")))

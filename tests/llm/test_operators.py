@@ -252,3 +252,20 @@ def test_line_similarities_equal_sets():
     got = line_similarities(pa.array(left, pa.large_string()), pa.array(right, pa.large_string()))
     assert got.tolist() == wanted
     assert line_similarities(pa.array([left[4]], pa.large_string()), pa.array([right[4]], pa.large_string())).tolist() == [wanted[4]]
+
+
+def test_decontaminate_windows_of_both_kinds_in_one_pass(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    from llm.decontaminate import window_rows, word_hashes
+
+    words, low = ["a", "b", "c", "d"], ["b", "c"]
+    rows = [(1, words, low), (2, [], low), (3, ["a"], ["x"])]
+    spark.createDataFrame(rows, "doc_id long, words array<string>, low array<string>").write.parquet(str(tmp_path / "w"))
+    seen = spark.read.parquet(str(tmp_path / "w")).select("doc_id", F.lit(0).alias("text_hash"), F.size("words").alias("n_words"), word_hashes(F.concat("words", "low")).alias("both"))
+    out = window_rows(seen, 2, [False, True])
+    hashed = {k: spark.range(1).select(F.xxhash64(*[F.xxhash64(F.lit(x)) for x in k])).first()[0] for k in ("ab", "bc", "cd")}
+    want = {(1, 0, "ab", False), (1, 1, "bc", False), (1, 2, "cd", False), (1, 0, "bc", True), (2, 0, "bc", True)}
+    assert {(r["doc_id"], r["place"], r["h"], r["exact"]) for r in out.collect()} == {(d, p, hashed[k], e) for d, p, k, e in want}
+    assert {r["exact"] for r in window_rows(seen, 2, [True]).collect()} == {True}
+    assert out._jdf.queryExecution().executedPlan().toString().count("Scan parquet") == 1
