@@ -269,3 +269,18 @@ def test_decontaminate_windows_of_both_kinds_in_one_pass(spark, tmp_path):
     assert {(r["doc_id"], r["place"], r["h"], r["exact"]) for r in out.collect()} == {(d, p, hashed[k], e) for d, p, k, e in want}
     assert {r["exact"] for r in window_rows(seen, 2, [True]).collect()} == {True}
     assert out._jdf.queryExecution().executedPlan().toString().count("Scan parquet") == 1
+
+
+def test_line_dedup_drops_band_keys_before_clustering(spark, monkeypatch):
+    from llm import line_dedup
+
+    docs = spark.createDataFrame([(1, "the quick brown fox jumps over the lazy dog\nother words here"), (2, "the quick brown fox jumps over the lazy dogs\nsomething else")], "doc_id long, text string")
+    scratch, cluster, left = Scratch(spark, "t"), line_dedup.cluster, []
+
+    def watched(*a, **k):
+        left.extend(x for x in ("scanned", "lines") if (jvm := spark._jvm.org.apache.hadoop.fs.Path(scratch.path(x))).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(jvm))
+        return cluster(*a, **k)
+
+    monkeypatch.setattr(line_dedup, "cluster", watched)
+    assert {r["doc_id"]: r["n_removed"] for r in line_dedup.dedup_lines(docs, scratch).collect()} == {1: 0, 2: 1}
+    assert left == ["lines"]
