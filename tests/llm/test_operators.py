@@ -284,3 +284,15 @@ def test_line_dedup_drops_band_keys_before_clustering(spark, monkeypatch):
     monkeypatch.setattr(line_dedup, "cluster", watched)
     assert {r["doc_id"]: r["n_removed"] for r in line_dedup.dedup_lines(docs, scratch).collect()} == {1: 0, 2: 1}
     assert left == ["lines"]
+
+
+def test_stored_tables_leave_no_shuffle_files(spark):
+    """What a table was shuffled through goes when it is written, not when a collector comes by."""
+    from llm.common import Scratch
+
+    files = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager
+    scratch = Scratch(spark, "shuffles")
+    before = files().getAllFiles().size()
+    table = scratch.store(spark.range(1000).selectExpr("id % 7 AS k").groupBy("k").count().repartition(3, "count"), "counts")
+    assert files().getAllFiles().size() <= before and table.count() == 7
+    scratch.remove()
