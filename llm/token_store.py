@@ -188,26 +188,56 @@ _LOWER[65:91] += 32
 _ALNUM = np.zeros(256, bool)
 for _a, _z in ((48, 57), (65, 90), (97, 122)):
     _ALNUM[_a : _z + 1] = True
+#: ASCII marks, and second bytes of capital Latin-1 letters after 0xC3.
+_MARK = np.zeros(256, bool)
+_MARK[33:127] = ~_ALNUM[33:127]
+_CAPITAL = np.zeros(256, bool)
+_CAPITAL[0x80:0x97] = _CAPITAL[0x98:0x9F] = True
+
+
+def tails(b: np.ndarray, s: np.ndarray, e: np.ndarray) -> np.ndarray:
+    """The number of ASCII marks that end each word, 0 where no ASCII letter, digit or Latin-1 letter of lower case stands before them."""
+    run = np.flatnonzero(_MARK[b[e - 1]])
+    out = np.zeros(len(s), np.int64)
+    at, left = e[run] - 1, s[run]
+    while len(run):
+        out[run] += 1
+        at = at - 1
+        more = (at >= left) & _MARK[b[np.maximum(at, 0)]]
+        ended = run[~more]
+        before = e[ended] - out[ended] - 1
+        letter = _ALNUM[b[np.maximum(before, 0)]] | (before > s[ended]) & (b[np.maximum(before - 1, 0)] == 0xC3) & _AFTER_C3[b[np.maximum(before, 0)]]
+        out[ended[(before < s[ended]) | ~letter]] = 0
+        run, at, left = run[more], at[more], left[more]
+    return out
 
 
 def encode_slice(col: pa.Array, cache: IdCache, end_id: int) -> pa.Array:
     """List column of token ids, the end id appended to each text.
 
-    The tokenizer drops white space, lowers case and never joins an ASCII letter or digit with
-    a comma or full stop, so words are encoded apart, and a last comma or stop apart from its word.
+    The tokenizer drops white space, lowers case and never joins an ASCII letter or digit, or a Latin-1 letter, with an ASCII mark
+    after it, so words are encoded apart, and the marks that end a word apart from it. Texts with what may be a special string, which
+    case tells apart, or with a dot that makes one letter of a capital I, keep their case; of their words a last comma or stop is cut.
     """
     b, off = K.flat(col)
-    rows = len(off) - 1
-    if b"<|" not in b.tobytes():  # the special strings are told apart by case
+    rows, raw = len(off) - 1, b.tobytes()
+    plain = b"<|" not in raw and b"\xcc\x87" not in raw
+    if plain:
         b = _LOWER[b]
+        capital = np.flatnonzero((b[:-1] == 0xC3) & _CAPITAL[b[1:]]) + 1
+        b[capital] += 32
     s, e, first = K.word_spans(b, off)
     row = K.row_of(first)
-    cut = (e - s > 1) & np.isin(b[e - 1], (44, 46)) & _ALNUM[b[np.maximum(e - 2, 0)]] if len(s) else np.zeros(0, bool)
+    if plain or not len(s):
+        tail = tails(b, s, e)
+    else:
+        tail = ((e - s > 1) & ((b[e - 1] == 44) | (b[e - 1] == 46)) & _ALNUM[b[np.maximum(e - 2, 0)]]).astype(np.int64)
+    cut = tail > 0
     place = np.arange(len(s)) + np.cumsum(cut) - cut
     total = len(s) + int(cut.sum())
     ss, ee, rr = np.empty(total, np.int64), np.empty(total, np.int64), np.empty(total, np.int64)
-    ss[place], ee[place], rr[place] = s, e - cut, row
-    ss[place[cut] + 1], ee[place[cut] + 1], rr[place[cut] + 1] = e[cut] - 1, e[cut], row[cut]
+    ss[place], ee[place], rr[place] = s, e - tail, row
+    ss[place[cut] + 1], ee[place[cut] + 1], rr[place[cut] + 1] = (e - tail)[cut], e[cut], row[cut]
     if total:
         entry = cache.entries(K.word_hashes(b, ss, ee), b, ss, ee)
         begin, length = cache.begin.data[entry], cache.length.data[entry].astype(np.int64)
@@ -217,10 +247,11 @@ def encode_slice(col: pa.Array, cache: IdCache, end_id: int) -> pa.Array:
     offsets = np.concatenate([[0], np.cumsum(per_row)])
     out = np.full(int(offsets[-1]), end_id, np.int32)
     if total:
-        before = np.cumsum(length) - length
-        target = np.repeat(before + rr, length) + (np.arange(int(length.sum())) - np.repeat(before, length))
-        source = np.repeat(begin - before, length) + np.arange(int(length.sum()))
-        out[target] = cache.pool.data[source]
+        inside = np.ones(len(out), bool)
+        inside[offsets[1:] - 1] = False
+        source = np.repeat((begin - (np.cumsum(length) - length)).astype(np.int32), length)  # pool and slice hold fewer than 2^31 ids
+        source += np.arange(len(source), dtype=np.int32)
+        out[inside] = cache.pool.data[source]
     return pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(out, pa.int32()))
 
 

@@ -250,3 +250,30 @@ def test_token_store_hands_python_few_rows_at_once(spark, tmp_path, monkeypatch)
     token_store.write_ids(docs, str(tmp_path / "ids"), path("word_bpe_49k.json"))
     got = token_store.read_index(spark, str(tmp_path / "ids"), token_store.Scratch(spark, "few")).orderBy("doc_id").collect()
     assert [r["start"] for r in got] == [sum(r["n_tokens"] for r in got[:i]) for i in range(1200)] and seen and max(seen) <= 500
+
+
+def test_words_with_marks_and_capitals_are_encoded_with_others():
+    """Marks after a word and Latin-1 capitals cost no text of their own in the library, and ids stay the library's."""
+    import pyarrow as pa
+    from llm._tokenizer_assets import path
+
+    from llm.token_store import IdCache, encode_slice
+
+    cache, alone = IdCache(path("word_bpe_49k.json")), []
+    library = cache.tokenizer
+
+    class Watched:
+        def encode_batch_fast(self, texts, add_special_tokens):
+            alone.extend(texts)
+            return library.encode_batch_fast(texts, add_special_tokens=add_special_tokens)
+
+    cache.tokenizer, cache.checked = Watched(), True
+    texts = ["Élan garçonné### Ñandú!! word%%%, maß,... plain", "x&&& É\u0301! I\u0338 don't 5-5"]
+    assert encode_slice(pa.array(texts), cache, 1).to_pylist() == [library.encode(t, add_special_tokens=False).ids + [1] for t in texts]
+    assert not {"élan", "garçonné", "ñandú", "word", "maß"} & {t.rstrip("#!%,.").lower() for t in alone}
+    signs = ["a", "B", "É", "ñ", "×", "I", "İ", "\u0301", "\u0307", "\u0338", "!", "###", ",", "'", "'S", "=", "<", "|", "<|endoftext|>", " ", "\n"]
+    r = random.Random(8)
+    for left in (signs, signs[:8] + signs[9:16] + signs[19:]):
+        odd = ["".join(r.choice(left) for _ in range(r.randint(0, 16))) for _ in range(2000)]
+        for k in range(0, 2000, 20):
+            assert encode_slice(pa.array(odd[k : k + 20]), cache, 1).to_pylist() == [library.encode(t, add_special_tokens=False).ids + [1] for t in odd[k : k + 20]]
