@@ -296,3 +296,54 @@ def test_stored_tables_leave_no_shuffle_files(spark):
     table = scratch.store(spark.range(1000).selectExpr("id % 7 AS k").groupBy("k").count().repartition(3, "count"), "counts")
     assert files().getAllFiles().size() <= before and table.count() == 7
     scratch.remove()
+
+
+def test_large_buckets_are_handed_on_and_small_ones_give_all_pairs():
+    """Lines of a bucket, in whatever batches: pairs of a small one, members of a large one, and lines met twice."""
+    import numpy as np
+
+    from llm.line_dedup import MEMBER, PAIR, TWICE, Buckets
+
+    rng = np.random.default_rng(2)
+    first = np.uint64(1 << 31)
+    of = {np.uint64(7 << 32 | k) | (first if k % 2 else np.uint64(0)): rng.integers(1, 1000, n) for k, n in enumerate((1, 2, 3, 8, 40, 41))}
+    rows = [(k, i) for k, ids in of.items() for i in [*ids, ids[0]]]
+    rng.shuffle(rows)
+    got, buckets = {PAIR: set(), MEMBER: set(), TWICE: set()}, Buckets(held=20)
+    for at in range(0, len(rows), 7):
+        for kind, a, b in buckets.add(np.array([r[0] for r in rows[at : at + 7]], np.uint64), np.array([r[1] for r in rows[at : at + 7]], np.int64)):
+            got[kind] |= set(zip(a.tolist(), b.tolist()))
+    for kind, a, b in [*buckets.settle(), *buckets.pairs()]:
+        got[kind] |= set(zip(a.tolist(), b.tolist()))
+    small, large = ({k: set(x.tolist()) for k, x in of.items() if (len(set(x.tolist())) > 8) == big} for big in (False, True))
+    assert len(large) == 2 and got[MEMBER] == {(int(k), i) for k, x in large.items() for i in x}
+    assert got[PAIR] == {(i, j) for x in small.values() for i in x for j in x if i < j}
+    assert {i for i, _ in got[TWICE]} >= {int(x[0]) for k, x in of.items() if k & first}
+
+
+def test_only_lines_that_cannot_be_linked_are_left_unmeasured():
+    import random
+
+    import numpy as np
+    import pyarrow as pa
+    from llm.line_dedup import line_similarities
+
+    r = random.Random(12)
+    left = ["".join(r.choice("abc dé") for _ in range(r.choice((1, 4, 5, 30, 300, 3000)))) + "x" for _ in range(400)]
+    right = ["".join(c if r.random() > p else r.choice("uvw") for c in x) for x, p in zip(left, [0, 0.01, 0.03, 0.3] * 100)]
+    exact = line_similarities(pa.array(left), pa.array(right))
+    rough = line_similarities(pa.array(left), pa.array(right), np.arange(400) % 8 == 3)
+    assert np.isnan(rough).sum() > 20 and not np.isnan(rough[3::8]).any() and (exact[np.isnan(rough)] < 0.8).all()
+    assert (rough == exact)[~np.isnan(rough)].all()
+
+
+def test_lines_linked_in_large_buckets_and_small_ones(spark):
+    """A line with 30 near copies, and pairs of near copies: each group keeps its first line, and no text is shuffled for documents that lose none."""
+    from llm.common import Scratch
+    from llm.line_dedup import dedup_lines
+
+    base = " ".join(f"word{i * 37 % 101}" for i in range(60))
+    rows = [(i, f"{base} end{i}\nown line number {i * i} of {i % 7} {'xyz'[i % 3] * 9}") for i in range(30)]
+    rows += [(100 + i, " ".join(f"t{(i // 2) * 31 + j * 7}" for j in range(50)) + " ?!"[i % 2]) for i in range(20)]
+    got = {r["doc_id"]: r["n_removed"] for r in dedup_lines(spark.createDataFrame(rows, "doc_id long, text string"), Scratch(spark, "both")).collect()}
+    assert [got[i] for i in range(30)] == [0] + [1] * 29 and [got[100 + i] for i in range(20)] == [0, 1] * 10
